@@ -2,7 +2,12 @@
 
 from __future__ import annotations
 
-from . import mixing
+from . import mixing, quality
 
-QUERIES = {"op6_mix_sources": mixing.query}
-ORACLES = {"op6_mix_sources": mixing.SQL}
+QUERIES = {
+    "op2_quality_rules": quality.query,
+    "quality_ablation": quality.ablation_query,
+    "op6_mix_sources": mixing.query}
+ORACLES = {
+    "op2_quality_rules": quality.SQL,
+    "op6_mix_sources": mixing.SQL}
