@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
-from . import mixing, quality
+from . import chat, mixing, quality
 
 QUERIES = {
     "op2_quality_rules": quality.query,
     "quality_ablation": quality.ablation_query,
-    "op6_mix_sources": mixing.query}
+    "op6_mix_sources": mixing.query,
+    "op7_chat_format": chat.query,
+}
 ORACLES = {
     "op2_quality_rules": quality.SQL,
-    "op6_mix_sources": mixing.SQL}
+    "op6_mix_sources": mixing.SQL,
+    "op7_chat_format": chat.SQL,
+}
