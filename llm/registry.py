@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
-from . import chat, mixing, quality
+from . import chat, mixing, quality, warc
 
 QUERIES = {
     "op2_quality_rules": quality.query,
     "quality_ablation": quality.ablation_query,
     "op6_mix_sources": mixing.query,
     "op7_chat_format": chat.query,
+    "op9_warc_zip": warc.query,
 }
 ORACLES = {
     "op2_quality_rules": quality.SQL,
     "op6_mix_sources": mixing.SQL,
     "op7_chat_format": chat.SQL,
+    "op9_warc_zip": warc.SQL,
 }
