@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import chat, mixing, quality, warc
+from . import chat, mixing, quality, subword, warc
 
 QUERIES = {
+    "op1_sentencepiece": subword.query,
     "op2_quality_rules": quality.query,
     "quality_ablation": quality.ablation_query,
     "op6_mix_sources": mixing.query,
