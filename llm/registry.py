@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import chat, mixing, quality, subword, warc
+from . import chat, mixing, quality, subword, suffix, warc
 
 QUERIES = {
     "op1_sentencepiece": subword.query,
@@ -10,6 +10,7 @@ QUERIES = {
     "quality_ablation": quality.ablation_query,
     "op6_mix_sources": mixing.query,
     "op7_chat_format": chat.query,
+    "op8_suffix_dedup": suffix.query,
     "op9_warc_zip": warc.query,
 }
 ORACLES = {
