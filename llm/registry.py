@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import chat, mixing, quality, subword, suffix, warc
+from . import chat, mixing, phrases, quality, subword, suffix, warc
 
 QUERIES = {
     "op1_sentencepiece": subword.query,
@@ -12,10 +12,12 @@ QUERIES = {
     "op7_chat_format": chat.query,
     "op8_suffix_dedup": suffix.query,
     "op9_warc_zip": warc.query,
+    "op10_phrase_automata": phrases.query,
 }
 ORACLES = {
     "op2_quality_rules": quality.SQL,
     "op6_mix_sources": mixing.SQL,
     "op7_chat_format": chat.SQL,
     "op9_warc_zip": warc.SQL,
+    "op10_phrase_automata": phrases.SQL,
 }
