@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import chat, mixing, phrases, quality, subword, suffix, warc
+from . import chat, mixing, ngramjoin, phrases, quality, subword, suffix, warc
 
 QUERIES = {
     "op1_sentencepiece": subword.query,
     "op2_quality_rules": quality.query,
     "quality_ablation": quality.ablation_query,
+    "op5_ngram_join": ngramjoin.query,
     "op6_mix_sources": mixing.query,
     "op7_chat_format": chat.query,
     "op8_suffix_dedup": suffix.query,
@@ -16,6 +17,7 @@ QUERIES = {
 }
 ORACLES = {
     "op2_quality_rules": quality.SQL,
+    "op5_ngram_join": ngramjoin.SQL,
     "op6_mix_sources": mixing.SQL,
     "op7_chat_format": chat.SQL,
     "op9_warc_zip": warc.SQL,
