@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import chat, mixing, ngramjoin, phrases, quality, subword, suffix, warc
+from . import chat, lattice_lsh, mixing, ngramjoin, phrases, quality, subword, suffix, warc
 
 QUERIES = {
     "op1_sentencepiece": subword.query,
     "op2_quality_rules": quality.query,
     "quality_ablation": quality.ablation_query,
+    "op3_lattice_dedup": lattice_lsh.query,
     "op5_ngram_join": ngramjoin.query,
     "op6_mix_sources": mixing.query,
     "op7_chat_format": chat.query,
@@ -17,6 +18,7 @@ QUERIES = {
 }
 ORACLES = {
     "op2_quality_rules": quality.SQL,
+    "op3_lattice_dedup": lattice_lsh.SQL,
     "op5_ngram_join": ngramjoin.SQL,
     "op6_mix_sources": mixing.SQL,
     "op7_chat_format": chat.SQL,
