@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import chat, lattice_lsh, mixing, ngramjoin, phrases, quality, subword, suffix, warc
+from . import chat, lattice_lm, lattice_lsh, mixing, ngramjoin, phrases, quality, subword, suffix, warc
 
 QUERIES = {
     "op1_sentencepiece": subword.query,
     "op2_quality_rules": quality.query,
     "quality_ablation": quality.ablation_query,
     "op3_lattice_dedup": lattice_lsh.query,
+    "op4_lattice_lm": lattice_lm.query,
     "op5_ngram_join": ngramjoin.query,
     "op6_mix_sources": mixing.query,
     "op7_chat_format": chat.query,
