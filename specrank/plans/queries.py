@@ -28,6 +28,11 @@ def rounded(df: DataFrame) -> DataFrame:
     return df.select(*[(F.round(c, 6) + F.lit(0.0)).alias(c) if t == "double" else F.col(c) for c, t in df.dtypes])
 
 
+def nudged(df: DataFrame) -> DataFrame:
+    """Shares of small whole numbers can end exactly on a half of the sixth digit; both engines add the same trifle."""
+    return df.withColumn("p", F.col("p") + 1e-10)
+
+
 def query(name: str):
     def add(fn: Callable[[World], DataFrame]):
         QUERIES[name] = lambda spark, sf_dir: rounded(fn(World(spark, sf_dir)))
@@ -119,10 +124,10 @@ query("sel_rare")(lambda w: est.rarity_selection(w.full))
 query("pair_prior")(lambda w: est.pair_prior(w.full))
 query("voc_spec_text")(lambda w: est.spec_text_model(w.full))
 query("voc_pooled")(lambda w: est.pooled_model(w.lean, w.bag_text))
-query("voc_pooled_share")(lambda w: est.pooled_model(w.lean, w.bag_text, "share"))
+query("voc_pooled_share")(lambda w: nudged(est.pooled_model(w.lean, w.bag_text, "share")))
 query("doc_text_only")(lambda w: est.document_model(w.bag_text))
 query("compose_entity_words")(lambda w: est.compose(est.rarity_selection(w.lean), est.spec_text_model(w.lean)))
-query("em_init_voc")(lambda w: em.initial_parameters(w.frame("text"))[1])
+query("em_init_voc")(lambda w: nudged(em.initial_parameters(w.frame("text"))[1]))
 query("em_sel")(lambda w: w.fitted("text")[0])
 query("em_voc")(lambda w: w.fitted("text")[1])
 query("map_sel")(lambda w: w.fitted("text", MU)[0])
