@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -41,8 +42,17 @@ def keep(df: DataFrame, label: str) -> DataFrame:
     """Writes `df` once as a table in the shared folder and reads it back: lineage ends here and no lost executor matters."""
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/llm-work/{label}-{uuid.uuid4().hex}"
+    schema = df.schema
     df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    del df
+    release(spark)
+    return spark.read.schema(schema).parquet(path)
+
+
+def release(spark: SparkSession) -> None:
+    """Lets Spark delete shuffle files that no live plan needs; otherwise they stay until the driver's next collection."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
 
 
 def map_arrow(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str | T.StructType) -> DataFrame:

@@ -26,18 +26,23 @@ GRAM = 12
 
 
 def confirm(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """key, doc, text, spans: runs of windows of `length` words that also start in a document with a smaller id."""
+    """key, doc, text, spans: runs of windows of `length` words that start in several documents, with the smallest id."""
     return repeated_spans(keyed(docs, id_col, text_col), "word", length, min(GRAM, length), "earlier")
 
 
-def passages(spans: pa.ListArray, length: int) -> list[list[tuple[int, int, int]]]:
-    """Per row its confirmed passages (first word, end, bound), neighbouring runs with one bound joined."""
+def passages(spans: pa.ListArray, docs: np.ndarray, length: int) -> list[list[tuple[int, int, int]]]:
+    """Per row its confirmed passages (first word, end, bound), neighbouring runs with one bound joined.
+
+    Those whose bound is the document itself start nowhere earlier and are left out.
+    """
     out = []
-    for s in spans:
+    for s, doc in zip(spans, docs.tolist()):
         found: list[tuple[int, int, int]] = []
         if s.is_valid:
             rows = sorted(zip(s.values.field("bound").to_pylist(), s.values.field("p").to_pylist(), s.values.field("n").to_pylist()))
             for bound, p, n in rows:
+                if bound >= doc:
+                    break
                 if found and found[-1][2] == bound and p <= found[-1][3]:
                     last = found.pop()
                     found.append((last[0], max(last[1], p + n + length - 1), bound, max(last[3], p + n)))
@@ -85,7 +90,7 @@ def remove(confirmed: DataFrame, length: int = LENGTH) -> DataFrame:
                 s, e, first = word_bounds(data, offsets)
                 h = Rolling(byte_symbols(data)).at(s, e) if len(s) else np.zeros(0, np.uint64)
                 _, words = np.unique(h, return_inverse=True)
-                found = passages(b.column("spans").slice(start, stop - start), length)
+                found = passages(b.column("spans").slice(start, stop - start), ids[start:stop], length)
                 gone = locate(words, first, ids[start:stop], found)
                 kept, n_gone = [], []
                 raw = data.tobytes()

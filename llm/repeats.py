@@ -11,7 +11,9 @@ would shuffle one row per symbol; instead:
 3. Only where an anchor has several contents are windows named one by one, once per distinct content: one array of
    window hashes travels with each.  Anchors with very many contents are cut into parts by the window hashes, so
    that no task gathers a group without bound.
-4. Verdicts go back to the runs, and from there to the texts.
+4. Verdicts go back to the runs, and from there to the texts, which are shuffled once, by row key.
+
+Runs are found twice rather than kept: finding them costs a few nanoseconds a byte, keeping them much of a shuffle.
 
 Windows are compared by 64-bit names under an equal 64-bit anchor name.
 """
@@ -22,13 +24,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .bytekit import Rolling, byte_symbols, chunks, mix, sliding_min, word_bounds
 from .common import keep, map_arrow
 
 NO_ID = (1 << 63) - 1
+EVERYWHERE = -(1 << 62)
 #: Contents of one anchor that go to the same part.
 PART = 20_000
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
@@ -68,20 +71,45 @@ def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     return docs.select(F.xxhash64(doc, text).alias("key"), F.coalesce(doc, F.lit(NO_ID)).alias("doc"), text.alias("text"))
 
 
-def runs(rows: DataFrame, unit: str, length: int, gram: int) -> DataFrame:
-    names = ["key", "doc", "anchor", "content", "p", "n"]
+def _batch_runs(b: pa.RecordBatch, unit: str, length: int, gram: int) -> tuple[np.ndarray, ...]:
+    """row, first window, windows, anchor, content of all runs of a batch; content names include the anchor's."""
+    found = []
+    for start, _, data, offsets in chunks(b.column("text")):
+        s, first = symbols(unit, data, offsets)
+        row, p, n, anchor, content = find_runs(Rolling(s), first, length, gram)
+        found.append((row + start, p, n, anchor, mix(content ^ mix(anchor))))
+    if not found:
+        return tuple(np.zeros(0, t) for t in (np.int64, np.int64, np.int64, np.uint64, np.uint64))
+    return tuple(np.concatenate(x) for x in zip(*found))
+
+
+def count_runs(rows: DataFrame, unit: str, length: int, gram: int) -> DataFrame:
+    """anchor, content, occurs, least, most: each content once per batch of texts, with its least and largest document."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            key, doc = b.column("key").to_numpy(), b.column("doc").to_numpy()
-            for start, _, data, offsets in chunks(b.column("text")):
-                s, first = symbols(unit, data, offsets)
-                row, p, n, anchor, content = find_runs(Rolling(s), first, length, gram)
-                row = row + start
-                cols = (key[row], doc[row], anchor.view(np.int64), content.view(np.int64), p.astype(np.int32), n.astype(np.int32))
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names)
+            row, _, _, anchor, content = _batch_runs(b, unit, length, gram)
+            order = np.argsort(content, kind="stable")
+            content, anchor, doc = content[order], anchor[order], b.column("doc").to_numpy()[row[order]]
+            heads = np.flatnonzero(np.r_[True, content[1:] != content[:-1]]) if len(content) else np.zeros(0, np.int64)
+            least = np.minimum.reduceat(doc, heads) if len(heads) else doc
+            most = np.maximum.reduceat(doc, heads) if len(heads) else doc
+            cols = (anchor[heads].view(np.int64), content[heads].view(np.int64), np.diff(np.append(heads, len(content))), least, most)
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["anchor", "content", "occurs", "least", "most"])
+
+    return map_arrow(rows.select("doc", "text"), run, "anchor bigint, content bigint, occurs bigint, least bigint, most bigint")
+
+
+def place_runs(rows: DataFrame, unit: str, length: int, gram: int) -> DataFrame:
+    """key, content, at: where each run is; `at` holds its first window and, in the low 32 bits, its number of windows."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            row, p, n, _, content = _batch_runs(b, unit, length, gram)
+            cols = (b.column("key").to_numpy()[row], content.view(np.int64), (p << 32) | n)
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["key", "content", "at"])
 
-    return map_arrow(rows, run, "key bigint, doc bigint, anchor bigint, content bigint, p int, n int")
+    return map_arrow(rows.select("key", "text"), run, "key bigint, content bigint, at bigint")
 
 
 def _name_windows(texts: DataFrame, unit: str, length: int) -> DataFrame:
@@ -138,7 +166,7 @@ def _judge(named: DataFrame, mode: str) -> DataFrame:
         m = int(inverse.max()) + 1 if len(inverse) else 0
         if mode == "anywhere":
             seen = np.bincount(inverse, weights=t["occurs"].to_numpy()[owner], minlength=m)[inverse]
-            bound = np.where(seen >= 2, np.int64(-(1 << 62)), np.int64(NO_ID))
+            bound = np.where(seen >= 2, np.int64(EVERYWHERE), np.int64(NO_ID))
         else:
             least = np.full(m, NO_ID, np.int64)
             np.minimum.at(least, inverse, t["least"].to_numpy()[owner])
@@ -150,8 +178,8 @@ def _judge(named: DataFrame, mode: str) -> DataFrame:
         n = np.diff(np.append(heads, len(owner)))
         use = bound[heads] != NO_ID
         heads, n = heads[use], n[use]
-        cols = (t["anchor"].to_numpy()[owner[heads]], t["content"].to_numpy()[owner[heads]], at[heads], n.astype(np.int32), bound[heads])
-        return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["anchor", "content", "at", "n", "bound"])
+        cols = (t["content"].to_numpy()[owner[heads]], at[heads], n.astype(np.int32), bound[heads])
+        return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["content", "at", "n", "bound"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
@@ -173,40 +201,43 @@ def _judge(named: DataFrame, mode: str) -> DataFrame:
         if held:
             yield judge(pa.Table.from_batches(held))
 
-    return map_arrow(rows, run, "anchor bigint, content bigint, at int, n int, bound bigint")
+    return map_arrow(rows, run, "content bigint, at int, n int, bound bigint")
 
 
 def repeated_spans(rows: DataFrame, unit: str, length: int, gram: int, mode: str) -> DataFrame:
     """key, doc, text, spans of `keyed` rows; spans: array of (p, n, bound), n repeated windows from window p on.
 
     mode "anywhere": windows that occur twice or more in all, the same text included; bound is the least number.
-    mode "earlier": windows that also start in a document with a smaller id; bound is the smallest such id.
-    Texts without spans have null.
+    mode "earlier": windows that start in several documents; bound is the smallest id, and only documents with a
+    larger id lose them.  Texts without spans have null.
     """
-    spark = rows.sparkSession
-    found = keep(runs(rows, unit, length, gram), "runs")
-    contents = found.groupBy("anchor", "content").agg(
-        F.count("*").alias("occurs"), F.min("doc").alias("least"), F.max("doc").alias("most"), F.min(F.struct("key", "p", "n")).alias("one")
-    )
-    again = contents.groupBy("anchor").agg(
-        F.count("*").alias("contents"), F.sum("occurs").alias("all"), F.min("least").alias("low"), F.max("most").alias("high")
-    )
-    again = again.where("all > 1" if mode == "anywhere" else "low < high").select("anchor", "contents")
-    c = keep(contents.join(again, "anchor").select("anchor", "content", "occurs", "least", "most", "one.*", "contents"), "contents")
-    none = F.lit(-(1 << 62)) if mode == "anywhere" else F.col("least")
-    single = c.where("contents = 1").select("anchor", "content", F.lit(0).alias("at"), "n", none.alias("bound"))
-    wanted = (
-        c.where("contents > 1")
-        .groupBy("key")
-        .agg(F.collect_list(F.struct("anchor", "content", "occurs", "least", "p", "n", F.ceil(F.col("contents") / PART).cast("int").alias("parts"))).alias("wanted"))
-    )
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    facts = [F.sum("occurs").alias("occurs")] if mode == "anywhere" else [F.min("least").alias("least"), F.max("most").alias("most")]
+    counted = count_runs(rows, unit, length, gram).select("anchor", "content", *(["occurs"] if mode == "anywhere" else ["least", "most"]))
+    # dealt by anchor, so that neither the sums by content nor those by anchor need another exchange
+    contents = counted.repartition(parts, "anchor").groupBy("anchor", "content").agg(*facts)
+    anchor = Window.partitionBy("anchor")
+    again = F.sum("occurs").over(anchor) > 1 if mode == "anywhere" else F.min("least").over(anchor) < F.max("most").over(anchor)
+    contents = contents.withColumn("contents", F.count("*").over(anchor)).withColumn("again", again).where("again")
+    if mode == "anywhere":
+        contents = contents.withColumn("least", F.lit(EVERYWHERE))
+    else:
+        contents = contents.withColumn("occurs", F.lit(0).cast("bigint"))
+    contents = keep(contents.select("anchor", "content", "occurs", "least", "contents"), "contents")
+    hits = keep(place_runs(rows, unit, length, gram).join(contents, "content"), "hits")
+    place = [F.shiftright("at", 32).cast("int").alias("p"), F.col("at").bitwiseAND(0xFFFFFFFF).cast("int").alias("n")]
+    alone = hits.where("contents = 1").select("key", *place, F.col("least").alias("bound"))
+    several = hits.where("contents > 1")
+    firsts = [F.first(c).alias(c) for c in ("key", "at", "anchor", "occurs", "least", "contents")]
+    part = F.ceil(F.col("contents") / PART).cast("int").alias("parts")
+    wanted = several.groupBy("content").agg(*firsts).groupBy("key").agg(F.collect_list(F.struct("anchor", "content", "occurs", "least", *place, part)).alias("wanted"))
     dealt = rows.repartition(parts, "key")
     # rows that share a key name the same windows again, which changes neither a minimum nor whether a count is 2 or more
     named = _name_windows(dealt.join(wanted.hint("shuffle_hash"), "key"), unit, length)
-    verdicts = single.unionByName(_judge(named, mode))
-    hits = found.select("key", "doc", "anchor", "content", "p").join(verdicts, ["anchor", "content"]).where("doc > bound")
-    spans = hits.groupBy("key").agg(F.collect_list(F.struct((F.col("p") + F.col("at")).alias("p"), "n", "bound")).alias("spans"))
+    verdicts = _judge(named, mode)
+    p = F.shiftright("at", 32).cast("int")
+    judged = several.select("key", "content", p.alias("from")).join(verdicts, "content").select("key", (F.col("from") + F.col("at")).alias("p"), "n", "bound")
+    spans = alone.unionByName(judged).groupBy("key").agg(F.collect_list(F.struct("p", "n", "bound")).alias("spans"))
     return dealt.join(spans.hint("shuffle_hash"), "key", "left")
 
 
