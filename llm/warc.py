@@ -53,7 +53,7 @@ def read_directory(read_at: ReadAt, length: int) -> dict[str, Member]:
     tail_at = max(0, length - 65557)
     tail = read_at(tail_at, length - tail_at)
     at = tail.rfind(b"PK\x05\x06")
-    while at >= 0 and at + 22 + struct.unpack_from("<H", tail, at + 20)[0] != len(tail):
+    while at >= 0 and (at + 22 > len(tail) or at + 22 + struct.unpack_from("<H", tail, at + 20)[0] != len(tail)):
         at = tail.rfind(b"PK\x05\x06", 0, at)
     if at < 0:
         raise ValueError("no end of central directory: not a ZIP file, or cut short")
