@@ -146,7 +146,8 @@ def _name_windows(texts: DataFrame, unit: str, length: int) -> DataFrame:
                     names,
                 )
 
-    return map_arrow(texts.select("text", "wanted"), run, "anchor bigint, part int, content bigint, occurs bigint, least bigint, at array<int>, names array<bigint>")
+    # all columns of the dealt texts are named, so that this exchange is the one that the verdicts come back to
+    return map_arrow(texts.select("key", "doc", "text", "wanted"), run, "anchor bigint, part int, content bigint, occurs bigint, least bigint, at array<int>, names array<bigint>")
 
 
 def _judge(named: DataFrame, mode: str) -> DataFrame:

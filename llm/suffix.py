@@ -65,7 +65,7 @@ def cut(marked: DataFrame, length: int = LENGTH) -> DataFrame:
             cols = [pa.array(c, t) for c, t in zip(zip(*out), kinds)] if out else [pa.array([], t) for t in kinds]
             yield pa.RecordBatch.from_arrays(cols, ["doc", "n_bytes", "n_removed", "n_spans", "kept"])
 
-    return map_arrow(marked.select("doc", "text", "spans"), run, "doc bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept binary")
+    return map_arrow(marked.select("key", "doc", "text", "spans"), run, "doc bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept binary")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
