@@ -92,3 +92,20 @@ def fit_mixture(
         resp = responsibilities(frame, sel, voc, lam)
         sel, voc = (store(x, n) for x, n in zip(reestimate(resp, pseudo), ("sel", "voc")))
     return sel, voc, trace
+
+
+def fit_by_kind(specs: DataFrame, bags: dict[str, DataFrame], bg: DataFrame, weights: dict[str, float], **options) -> tuple[DataFrame, DataFrame]:
+    """One model per kind of text, mixed by weights that sum to one; an entity or pair that a kind lacks leans on the others."""
+    sels, vocs = None, None
+    for kind, bag in bags.items():
+        sel, voc, _ = fit_mixture(specs, bag, bg, **options)
+        sel, voc = (x.withColumn("w", F.col("p") * weights[kind]).drop("p") for x in (sel, voc))
+        sels, vocs = (sel, voc) if sels is None else (sels.unionByName(sel), vocs.unionByName(voc))
+    sel = normalised(sels.groupBy("entity_id", "spec").agg(F.sum("w").alias("w")), "entity_id", "w").select("entity_id", "spec", "p")
+    voc = normalised(vocs.groupBy("spec", "word").agg(F.sum("w").alias("w")), "spec", "w").select("spec", "word", "p")
+    return sel, voc
+
+
+def continue_fit(specs: DataFrame, new_text: DataFrame, bg: DataFrame, sel: DataFrame, voc: DataFrame, lam: float = 0.5) -> tuple[DataFrame, DataFrame]:
+    """One round over new text from stored parameters: what a batch of a log stream triggers."""
+    return reestimate(responsibilities(training_frame(specs, new_text, bg), sel, voc, lam))

@@ -395,6 +395,17 @@ B["spectext_typed"] = norm("select spec, word, n::double as w from sw_typed", "s
 B["mix_typed"] = compose("select * from rare_typed", "select * from spectext_typed")
 SQL["rank_type_as_spec"] = "select " + RANKED + " from (" + topk(f"select query_id, entity_id, sum(qtf * ln(1 + {1 - LAM} * m.p / ({LAM} * b.p))) as score from q_full join mix_typed m using (word) join bg_typed b using (word) where m.p > {SIGMA!r} group by all") + ")"
 
+SQL["conv_specs"] = (
+    "select conv_id as entity_id, 'turns=' || case when count(*) < 4 then 'few' when count(*) < 7 then 'some' else 'many' end as spec from conversations group by conv_id "
+    "union all select conv_id, 'system=' || case when count(*) filter (role = 'system') > 0 then 'yes' else 'no' end from conversations group by conv_id"
+)
+SQL["conv_tokens"] = f"select entity_id, kind, word, count(*) as n from (select conv_id as entity_id, case role when 'user' then 'user' else 'reply' end as kind, {words_of('text')} as word from conversations where role in ('user', 'assistant')) group by all"
+SQL["passage_hits"] = "select item_id, doc_id from documents d join benchmark b on contains(d.text, b.text)"
+SQL["rank_soft_category"] = "select " + RANKED + " from (" + topk(
+    f"select query_id, entity_id, score + ln(case when q.category = l.category then 1.0 else 0.1 end) as score from ({gains('rare', 'lean', 'log')}) s join (select distinct entity_id, category from lean) l using (entity_id) join (select distinct query_id, category from wanted_log) q using (query_id)"
+) + ")"
+SQL["unseen_share"] = "select code, count(*) as n, count(*) filter (entity_id not in (select entity_id from bag_text)) as unseen from runs_text group by code"
+
 # `full` is a keyword: the block gets another name in every text
 for n in list(B):
     B[n] = re.sub(r"\b(from|join) full\b(?! join| outer)", r"\1 full_", B[n])

@@ -323,3 +323,27 @@ def collection_stats(w: World) -> DataFrame:
     q = w.queries("full").groupBy("query_id").agg(F.sum("qtf").alias("n"))
     seen = w.bag_text.agg(F.count_distinct("entity_id").alias("with_text"))
     return per.agg(F.count("*").alias("entities"), F.avg("n").alias("specs_per_entity")).crossJoin(q.agg(F.count("*").alias("queries"), F.avg("n").alias("words_per_query"))).crossJoin(seen)
+
+
+# other kinds of entities and the remaining options
+query("conv_specs")(lambda w: col.conversation_specs(w.spark, w.sf).select("entity_id", "spec"))
+query("conv_tokens")(lambda w: col.conversation_text(w.spark, w.sf))
+query("passage_hits")(lambda w: col.passage_hits(w.spark, w.sf))
+
+
+@query("rank_soft_category")
+def rank_soft_category(w: World) -> DataFrame:
+    """Other categories than the asked one stay in, at a tenth of the probability."""
+    kinds = w.lean.select("category").distinct()
+    similarity = kinds.withColumnRenamed("category", "wanted").crossJoin(F.broadcast(kinds)).withColumn("sim", F.when(F.col("wanted") == F.col("category"), 1.0).otherwise(0.1))
+    want = w.wanted("log").select("query_id", "category").distinct()
+    scores = sc.soft_category(ix.gains(w.queries("log"), w.postings("rare", "lean")), want, w.lean, similarity)
+    return ranked(scores, ["query_id"], k=K).select("query_id", "rank", "entity_id", "score")
+
+
+@query("unseen_share")
+def unseen_share(w: World) -> DataFrame:
+    """Per model: of the entities it ranks for text queries, how many have no text of their own."""
+    seen = w.bag_text.select("entity_id").distinct().withColumn("seen", F.lit(1))
+    r = _codes(w, TEXT_CODES, "text").join(seen, "entity_id", "left")
+    return r.groupBy("code").agg(F.count("*").alias("n"), F.count_if(F.col("seen").isNull()).alias("unseen"))

@@ -154,3 +154,22 @@ def grades(pool: DataFrame, wanted: DataFrame, specs: DataFrame) -> DataFrame:
     credit = F.when(F.col("value") == F.col("has"), 1.0).when(F.abs(place("value") - place("has")) == 1, 0.5).otherwise(0.0)
     best = near.withColumn("credit", credit).groupBy("query_id", "entity_id", "aspect_no").agg(F.max("credit").alias("credit"))
     return best.groupBy("query_id", "entity_id").agg(F.floor(4 * F.sum("credit") / F.count("*")).cast("int").alias("grade"))
+
+
+def conversation_specs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pairs of conversations: a band of their number of turns and whether a system turn opens them."""
+    c = load(spark, sf_dir, "conversations").groupBy("conv_id").agg(F.count("*").alias("turns"), F.max((F.col("role") == "system").cast("int")).alias("system"))
+    return entity_specs(c, "conv_id", {"turns": bands(F.col("turns"), [4, 7], ["few", "some", "many"]), "system": F.when(F.col("system") == 1, "yes").otherwise("no")})
+
+
+def conversation_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """entity_id, kind, word, n: what users say and what they are answered, as two kinds of text."""
+    t = load(spark, sf_dir, "conversations").where("role in ('user', 'assistant')")
+    words = t.select(F.col("conv_id").alias("entity_id"), F.when(F.col("role") == "user", "user").otherwise("reply").alias("kind"), F.explode(tokens(F.col("text"))).alias("word"))
+    return words.groupBy("entity_id", "kind", "word").agg(F.count("*").alias("n"))
+
+
+def passage_hits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """item_id, doc_id: documents that hold a benchmark passage word for word (the passages are a small table)."""
+    b = load(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("passage"))
+    return load(spark, sf_dir, "documents").select("doc_id", "text").join(F.broadcast(b), F.expr("contains(text, passage)")).select("item_id", "doc_id")
