@@ -8,7 +8,6 @@ from its own documents, so an automaton is bounded by the batch and the shards t
 
 from __future__ import annotations
 
-import hashlib
 from collections.abc import Iterator
 
 import ahocorasick
