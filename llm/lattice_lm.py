@@ -45,8 +45,8 @@ def code(docs: DataFrame, n_classes: int) -> DataFrame:
     """Rows of two kinds per batch of texts: its dictionary (words, counts in training by class), and its documents
     (numbers of their words in the dictionary and how often each occurs)."""
     kinds = {
-        "batch": pa.string(), "row": pa.int64(), "doc": pa.int64(), "held_out": pa.bool_(), "n_words": pa.int64(),
-        "numbers": pa.list_(pa.int32()), "times": pa.list_(pa.int32()), "words": pa.list_(pa.string()), "counts": pa.list_(pa.list_(pa.int32())),
+        "batch": pa.int64(), "row": pa.int64(), "doc": pa.int64(), "held_out": pa.bool_(), "n_words": pa.int64(),
+        "bag": pa.binary(), "words": pa.list_(pa.string()), "counts": pa.list_(pa.list_(pa.int32())),
     }
     names = list(kinds)
 
@@ -54,7 +54,7 @@ def code(docs: DataFrame, n_classes: int) -> DataFrame:
         for b in batches:
             if not b.num_rows:
                 continue
-            name, n = uuid.uuid4().hex, b.num_rows
+            name, n = uuid.uuid4().int >> 65, b.num_rows
             held = b.column("held_out").to_numpy(zero_copy_only=False).astype(bool)
             klass = b.column("class").to_numpy()
             per_row = np.zeros(n, np.int64)
@@ -82,12 +82,13 @@ def code(docs: DataFrame, n_classes: int) -> DataFrame:
             counts = np.zeros((len(u), n_classes), np.int32)
             train = ~held[doc_of]
             np.add.at(counts, (number[train], klass[doc_of[train]]), times[train])
-            cut = pa.array(np.searchsorted(doc_of, np.arange(n + 1)).astype(np.int32))
+            cut = np.searchsorted(doc_of, np.arange(n + 1)) * 8
+            bag = np.stack([number, times], 1).astype(np.int32).tobytes()
             none = lambda k, m=n: pa.nulls(m, kinds[k])
             yield pa.RecordBatch.from_arrays(
                 [
-                    pa.array([name] * n), pa.array(np.arange(n)), b.column("doc"), b.column("held_out"), pa.array(per_row),
-                    pa.ListArray.from_arrays(cut, pa.array(number.astype(np.int32))), pa.ListArray.from_arrays(cut, pa.array(times.astype(np.int32))), none("words"), none("counts"),
+                    pa.array(np.full(n, name)), pa.array(np.arange(n)), b.column("doc"), b.column("held_out"), pa.array(per_row),
+                    pa.BinaryArray.from_buffers(pa.binary(), n, [None, pa.py_buffer(cut.astype(np.int32).tobytes()), pa.py_buffer(bag)]), none("words"), none("counts"),
                 ],
                 names,
             )
@@ -98,13 +99,13 @@ def code(docs: DataFrame, n_classes: int) -> DataFrame:
                 one = pa.array([0, len(part)], pa.int32())
                 yield pa.RecordBatch.from_arrays(
                     [
-                        pa.array([name]), pa.array([a]), none("doc", 1), none("held_out", 1), none("n_words", 1), none("numbers", 1), none("times", 1),
+                        pa.array([name]), pa.array([a]), none("doc", 1), none("held_out", 1), none("n_words", 1), none("bag", 1),
                         pa.ListArray.from_arrays(one, pa.array(part, pa.binary()).cast(pa.string())), pa.ListArray.from_arrays(one, inner),
                     ],
                     names,
                 )
 
-    ddl = "batch string, row bigint, doc bigint, held_out boolean, n_words bigint, numbers array<int>, times array<int>, words array<string>, counts array<array<int>>"
+    ddl = "batch bigint, row bigint, doc bigint, held_out boolean, n_words bigint, bag binary, words array<string>, counts array<array<int>>"
     return map_arrow(docs, run, ddl)
 
 
@@ -273,43 +274,47 @@ def score(
                 lat = word_lattice(part.column("word"), v)
                 with np.errstate(divide="ignore"):
                     logs = np.stack([mixed(c[:, k], every, k, np.exp(np.maximum(log_words(lat, pieces, k), -690.0))) for k in use], 1).astype(np.float32)
-                cut = pa.array(np.arange(part.num_rows + 1, dtype=np.int32) * len(use))
-                yield pa.RecordBatch.from_arrays([part.column("word"), pa.array(every.astype(np.int64)), pa.ListArray.from_arrays(cut, pa.array(logs.ravel()))], ["word", "c", "logs"])
-
-    weighed = map_arrow(words, weigh, "word string, c bigint, logs array<float>")
-    back = entries.select("batch", "number", "word").join(weighed, "word").select("batch", "number", "c", "logs")
+                # the count, exactly, and the logs: 8 + 4 bytes a class
+                packed = np.concatenate([every.astype(np.int64)[:, None].view(np.float32), logs], 1)
+                cut = np.arange(part.num_rows + 1, dtype=np.int32) * (4 * packed.shape[1])
+                packed = pa.BinaryArray.from_buffers(pa.binary(), part.num_rows, [None, pa.py_buffer(cut.tobytes()), pa.py_buffer(packed.tobytes())])
+                yield pa.RecordBatch.from_arrays([part.column("word"), packed], ["word", "bag"])
+
+    weighed = map_arrow(words, weigh, "word string, bag binary")
+    back = entries.select("batch", "number", "word").join(weighed, "word").select("batch", "number", "bag")
     prior = np.log((ends[use] + 1) / (ends[use] + 1).sum())
     end_logs = np.array([mixed(ends[k : k + 1], np.array([ends.sum()]), k, np.zeros(1))[0] if total else math.log(0.5) for k in use])
     end_base = math.log(ends.sum() + 0.1) - math.log(total + 0.1 * (v_size + 1))
 
-    rows = coded.where("words is null").select("batch", F.lit(1).alias("kind"), "row", "doc", "held_out", "n_words", "numbers", "times", F.lit(None).cast("bigint").alias("c"), F.lit(None).cast("array<float>").alias("logs"))
-    entry = back.select("batch", F.lit(0).alias("kind"), F.col("number").cast("bigint").alias("row"), *[F.lit(None).cast(t).alias(x) for x, t in (("doc", "bigint"), ("held_out", "boolean"), ("n_words", "bigint"), ("numbers", "array<int>"), ("times", "array<int>"))], "c", "logs")
+    rows = coded.where("words is null").select("batch", F.lit(1).alias("kind"), "row", "doc", "held_out", "n_words", "bag")
+    nothing = [F.lit(None).cast(t).alias(x) for x, t in (("doc", "bigint"), ("held_out", "boolean"), ("n_words", "bigint"))]
+    entry = back.select("batch", F.lit(0).alias("kind"), F.col("number").cast("bigint").alias("row"), *nothing, "bag")
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     both = entry.unionByName(rows).repartition(parts, "batch").sortWithinPartitions("batch", "kind", "row")
     m = len(use)
 
     def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        batch, counts, logs, c, table_ = None, [], [], None, None
+        batch, entries_, c, table_ = None, [], None, None
         for b in batches:
-            names, kind = b.column("batch").to_pylist(), b.column("kind").to_numpy()
-            cuts = [0, *[i for i in range(1, len(names)) if names[i] != names[i - 1] or kind[i] != kind[i - 1]], len(names)]
+            names, kind = b.column("batch").to_numpy(), b.column("kind").to_numpy()
+            cuts = [0, *(np.flatnonzero((names[1:] != names[:-1]) | (kind[1:] != kind[:-1])) + 1).tolist(), len(names)]
             out = []
             for s, e in zip(cuts[:-1], cuts[1:]):
                 if s == e:
                     continue
                 if names[s] != batch:
-                    batch, counts, logs, c, table_ = names[s], [], [], None, None
+                    batch, entries_, c, table_ = names[s], [], None, None
                 piece = b.slice(s, e - s)
                 if kind[s] == 0:
-                    counts.append(piece.column("c").to_numpy())
-                    logs.append(piece.column("logs").flatten().to_numpy())
+                    entries_.append(_bytes(piece.column("bag"), np.float32)[0])
                     continue
                 if c is None:
-                    c = np.concatenate([np.zeros(0, np.int64), *counts])
-                    table_ = np.concatenate([np.zeros(0, np.float32), *logs]).reshape(-1, m).astype(np.float64)
-                    counts, logs = [], []
-                numbers, times = piece.column("numbers").flatten().to_numpy(), piece.column("times").flatten().to_numpy()
-                owner = np.repeat(np.arange(e - s), piece.column("numbers").value_lengths().to_numpy())
+                    packed = np.concatenate([np.zeros(0, np.float32), *entries_]).reshape(-1, m + 2)
+                    c = np.ascontiguousarray(packed[:, :2]).view(np.int64)[:, 0]
+                    table_, entries_ = packed[:, 2:].astype(np.float64), []
+                pairs, sizes = _bytes(piece.column("bag"), np.int32)
+                numbers, times = pairs[::2], pairs[1::2]
+                owner = np.repeat(np.arange(e - s), sizes // 2)
                 add = lambda w: np.bincount(owner, weights=w * times, minlength=e - s)  # noqa: B023, E731
                 base = add(np.log(c[numbers] + 0.1) - np.log(0.1) + floor) + end_base
                 known = add((c[numbers] > 0).astype(float)) + (ends.sum() > 0)
@@ -323,5 +328,14 @@ def score(
     return map_arrow(both, finish, "doc_id bigint, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double")
 
 
+def _bytes(column: pa.Array, kind: type) -> tuple[np.ndarray, np.ndarray]:
+    """The numbers that a binary column holds, one after another, and how many each row has."""
+    width = np.dtype(kind).itemsize
+    _, off, data = column.buffers()
+    o = np.frombuffer(off, np.int32)[column.offset : column.offset + len(column) + 1]
+    raw = np.frombuffer(data, np.uint8)[o[0] : o[-1]].tobytes() if data is not None else b""
+    return np.frombuffer(raw, kind), np.diff(o) // width
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score(table(spark, sf_dir, "documents").select("doc_id", "text", "lang"))
