@@ -31,7 +31,7 @@ WORDS = 4
 GROUPS = 64
 LEAF = 16
 #: Shingles of the texts in one tree at most (one text may pass it); larger candidate groups are cut into tiles.
-TILE = 1_500_000
+TILE = 3_000_000
 
 
 # ---- sets and names --------------------------------------------------------------------------------------------
@@ -323,20 +323,29 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wor
     met = met.join(reps.withColumnRenamed("doc", "a"), "a", "left_semi").join(reps.withColumnRenamed("doc", "b"), "b", "left_semi")
     trees = connected(met).withColumnRenamed("node", "doc").withColumnRenamed("component_id", "tree")
     sized = trees.join(equal.groupBy(F.col("rep").alias("doc")).agg(F.sum("n").alias("n")), "doc")
-    tiles = sized.groupBy("tree").agg(F.ceil(F.sum("n") / TILE).cast("int").alias("tiles"))
-    dealt = keep(sized.join(tiles, "tree").withColumn("tile", F.pmod(F.xxhash64("doc"), F.col("tiles")).cast("int")).select("doc", "tree", "tile", "tiles"), "trees")
+    # a large tree is cut by set size: bands in which, or next to which, all similar sizes lie, and parts of a band by hash
+    band = F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(den / num)) - 1e-9).cast("int")
+    large = sized.groupBy("tree").agg((F.sum("n") > TILE).alias("large"))
+    sized = sized.join(large, "tree").withColumn("band", F.when(F.col("large"), band).otherwise(0))
+    cuts = keep(sized.groupBy("tree", "band", "large").agg(F.ceil(F.sum("n") / TILE).cast("int").alias("tiles")), "tiles")
+    dealt = sized.join(cuts.drop("large"), ["tree", "band"]).withColumn("tile", F.when(F.col("large"), F.pmod(F.xxhash64("doc"), F.col("tiles")).cast("int")).otherwise(0))
+    dealt = keep(dealt.select("doc", "tree", "band", "tile", "large"), "trees")
     texts = known.join(dealt, "doc")
     name = lambda *c: F.xxhash64(*c)
-    links = keep(_link(texts.select(name("tree", "tile").alias("tree"), F.lit(-1).alias("side"), F.col("doc").alias("part"), "doc", "text"), words, num, den), "links")
-    if dealt.where("tiles > 1").limit(1).count():
-        for everything in (False, True):
-            part = connected(links).withColumnRenamed("node", "doc").withColumnRenamed("component_id", "part")
-            big = dealt.where("tiles > 1").join(part, "doc", "left").withColumn("part", F.coalesce("part", "doc"))
-            open_ = big.groupBy("tree").agg(F.min("part").alias("x"), F.max("part").alias("y")).where("x < y").select("tree")
-            others = F.sequence(F.lit(0), F.col("tiles") - 1) if everything else F.when(F.col("tile") == 0, F.sequence(F.lit(0), F.col("tiles") - 1)).otherwise(F.array(F.lit(0)))
-            pairs = big.join(open_, "tree", "left_semi").withColumn("other", F.explode(others)).where("other <> tile")
-            pairs = pairs.select(name("tree", F.least("tile", "other"), F.greatest("tile", "other")).alias("tree"), F.when(F.col("tile") < F.col("other"), 0).otherwise(1).alias("side"), "part", "doc")
-            links = keep(links.unionByName(_link(known.join(pairs, "doc"), words, num, den)), "links")
+    links = keep(_link(texts.select(name("tree", "band", "tile").alias("tree"), F.lit(-1).alias("side"), F.col("doc").alias("part"), "doc", "text"), words, num, den), "links")
+    if cuts.where("large").limit(1).count():
+        part = connected(links).withColumnRenamed("node", "doc").withColumnRenamed("component_id", "part")
+        big = dealt.where("large").join(part, "doc", "left").withColumn("part", F.coalesce("part", "doc"))
+        open_ = big.groupBy("tree").agg(F.min("part").alias("x"), F.max("part").alias("y")).where("x < y").select("tree")
+        # tiles whose sizes can be similar: of the same band, or of neighbouring ones
+        others = cuts.where("large").select("tree", F.explode(F.array(*[F.col("band") + d for d in (-1, 0, 1)])).alias("band"), F.col("band").alias("other_band"), F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)).alias("other"))
+        pairs = big.join(open_, "tree", "left_semi").join(others, ["tree", "band"])
+        pairs = pairs.where("other_band <> band or other <> tile")
+        own, that = F.struct("band", "tile"), F.struct(F.col("other_band").alias("band"), F.col("other").alias("tile"))
+        first = own < that
+        low, high = F.when(first, own).otherwise(that), F.when(first, that).otherwise(own)
+        pairs = pairs.select(name("tree", low, high).alias("tree"), F.when(first, 0).otherwise(1).alias("side"), "part", "doc")
+        links = keep(links.unionByName(_link(known.join(pairs, "doc"), words, num, den)), "links")
     part = connected(links).withColumnRenamed("node", "rep")
     found = equal.select("one", "two", "rep").join(part, "rep", "left").select("one", "two", F.coalesce("component_id", "rep").alias("component_id"))
     same_id = found.join(facts.where("n > 0").select("doc", "one", "two"), ["one", "two"]).groupBy("doc").agg(F.min("component_id").alias("low"))
