@@ -19,6 +19,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -82,13 +83,14 @@ def code(docs: DataFrame, n_classes: int) -> DataFrame:
             counts = np.zeros((len(u), n_classes), np.int32)
             train = ~held[doc_of]
             np.add.at(counts, (number[train], klass[doc_of[train]]), times[train])
-            cut = np.searchsorted(doc_of, np.arange(n + 1)) * 8
-            bag = np.stack([number, times], 1).astype(np.int32).tobytes()
+            cut = np.searchsorted(doc_of, np.arange(n + 1)).tolist()
+            press = zstandard.ZstdCompressor(level=3)
+            bag = [press.compress(np.concatenate([np.diff(number[x:y], prepend=0), times[x:y]]).astype(np.int32).tobytes()) for x, y in zip(cut[:-1], cut[1:])]
             none = lambda k, m=n: pa.nulls(m, kinds[k])
             yield pa.RecordBatch.from_arrays(
                 [
                     pa.array(np.full(n, name)), pa.array(np.arange(n)), b.column("doc"), b.column("held_out"), pa.array(per_row),
-                    pa.BinaryArray.from_buffers(pa.binary(), n, [None, pa.py_buffer(cut.astype(np.int32).tobytes()), pa.py_buffer(bag)]), none("words"), none("counts"),
+                    pa.array(bag, pa.binary()), none("words"), none("counts"),
                 ],
                 names,
             )
@@ -295,6 +297,7 @@ def score(
 
     def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         batch, entries_, c, table_ = None, [], None, None
+        unpress = zstandard.ZstdDecompressor()
         for b in batches:
             names, kind = b.column("batch").to_numpy(), b.column("kind").to_numpy()
             cuts = [0, *(np.flatnonzero((names[1:] != names[:-1]) | (kind[1:] != kind[:-1])) + 1).tolist(), len(names)]
@@ -312,9 +315,9 @@ def score(
                     packed = np.concatenate([np.zeros(0, np.float32), *entries_]).reshape(-1, m + 2)
                     c = np.ascontiguousarray(packed[:, :2]).view(np.int64)[:, 0]
                     table_, entries_ = packed[:, 2:].astype(np.float64), []
-                pairs, sizes = _bytes(piece.column("bag"), np.int32)
-                numbers, times = pairs[::2], pairs[1::2]
-                owner = np.repeat(np.arange(e - s), sizes // 2)
+                bags = [np.frombuffer(unpress.decompress(x.as_py()), np.int32).reshape(2, -1) for x in piece.column("bag")]
+                numbers, times = (np.concatenate(x) for x in zip(*((np.cumsum(y[0]), y[1]) for y in bags)))
+                owner = np.repeat(np.arange(e - s), [y.shape[1] for y in bags])
                 add = lambda w: np.bincount(owner, weights=w * times, minlength=e - s)  # noqa: B023, E731
                 base = add(np.log(c[numbers] + 0.1) - np.log(0.1) + floor) + end_base
                 known = add((c[numbers] > 0).astype(float)) + (ends.sum() > 0)
