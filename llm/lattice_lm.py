@@ -6,7 +6,7 @@ expected counts.  On top of that lattice a whole word seen in training is one mo
 word lattices and an end, and its probability is the sum over the classes (languages, say) that it may have come
 from.  Every distribution here sums to one.
 
-No row per token is ever shuffled.  Texts are read once: each batch of them becomes a dictionary of its distinct
+No row per token is ever shuffled.  Texts are read once: each group of batches becomes a dictionary of its distinct
 words and, per document, the numbers of its words; counts and scores travel between the word table and the
 batches' dictionaries.
 """
@@ -37,13 +37,15 @@ PRIOR_COUNT = 500.0
 ROUNDS = 2
 #: Classes beyond so many are merged by hash; memory on the driver is this times the vocabulary.
 MAX_CLASSES = 16
+#: Batches share one dictionary until they hold so many bytes of text: the more, the fewer words travel twice.
+GROUP_BYTES = 32 << 20
 
 
 # ---- texts to numbers ------------------------------------------------------------------------------------------
 
 
 def code(docs: DataFrame, n_classes: int) -> DataFrame:
-    """Rows of two kinds per batch of texts: its dictionary (words, counts in training by class), and its documents
+    """Rows of two kinds per group of batches: its dictionary (words, counts in training by class), and its documents
     (numbers of their words in the dictionary and how often each occurs)."""
     kinds = {
         "batch": pa.int64(), "row": pa.int64(), "doc": pa.int64(), "held_out": pa.bool_(), "n_words": pa.int64(),
@@ -51,61 +53,80 @@ def code(docs: DataFrame, n_classes: int) -> DataFrame:
     }
     names = list(kinds)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            if not b.num_rows:
+    def read(b: pa.RecordBatch) -> tuple:
+        """Of one batch: rows, words per row, distinct (row, number, times), hashes, words and class counts of its words."""
+        n = b.num_rows
+        held = b.column("held_out").to_numpy(zero_copy_only=False).astype(bool)
+        klass = b.column("class").to_numpy()
+        per_row = np.zeros(n, np.int64)
+        hashes, rows, words, known = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)], [], [np.zeros(0, np.uint64)]
+        for start, stop, data, offsets in chunks(b.column("text")):
+            low = lower_ascii(data)
+            s, e, first = word_bounds(low, offsets)
+            per_row[start:stop] = np.diff(first)
+            if not len(s):
                 continue
-            name, n = uuid.uuid4().int >> 65, b.num_rows
-            held = b.column("held_out").to_numpy(zero_copy_only=False).astype(bool)
-            klass = b.column("class").to_numpy()
-            per_row = np.zeros(n, np.int64)
-            hashes, rows, words, known = [], [], [], []
-            for start, stop, data, offsets in chunks(b.column("text")):
-                low = lower_ascii(data)
-                s, e, first = word_bounds(low, offsets)
-                per_row[start:stop] = np.diff(first)
-                if not len(s):
-                    continue
-                h = Rolling(byte_symbols(low)).at(s, e)
-                hashes.append(h)
-                rows.append(np.repeat(np.arange(start, stop), np.diff(first)))
-                u, at = np.unique(h, return_index=True)
-                known.append(u)
-                raw = low.tobytes()
-                words += [raw[x:y] for x, y in zip(s[at].tolist(), e[at].tolist())]
-            h = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
-            row = np.concatenate(rows) if rows else np.zeros(0, np.int64)
-            u, at = np.unique(np.concatenate(known) if known else h, return_index=True)
-            words = [words[i] for i in at.tolist()]
-            number = np.searchsorted(u, h)
-            pair, times = np.unique(row * max(1, len(u)) + number, return_counts=True)
-            doc_of, number = pair // max(1, len(u)), pair % max(1, len(u))
-            counts = np.zeros((len(u), n_classes), np.int32)
-            train = ~held[doc_of]
-            np.add.at(counts, (number[train], klass[doc_of[train]]), times[train])
-            cut = np.searchsorted(doc_of, np.arange(n + 1)).tolist()
-            press = zstandard.ZstdCompressor(level=3)
-            bag = [press.compress(np.concatenate([np.diff(number[x:y], prepend=0), times[x:y]]).astype(np.int32).tobytes()) for x, y in zip(cut[:-1], cut[1:])]
-            none = lambda k, m=n: pa.nulls(m, kinds[k])
+            h = Rolling(byte_symbols(low)).at(s, e)
+            hashes.append(h)
+            rows.append(np.repeat(np.arange(start, stop), np.diff(first)))
+            u, at = np.unique(h, return_index=True)
+            known.append(u)
+            raw = low.tobytes()
+            words += [raw[x:y] for x, y in zip(s[at].tolist(), e[at].tolist())]
+        h, row = np.concatenate(hashes), np.concatenate(rows)
+        u, at = np.unique(np.concatenate(known), return_index=True)
+        words = [words[i] for i in at.tolist()]
+        pair, times = np.unique(row * max(1, len(u)) + np.searchsorted(u, h), return_counts=True)
+        doc_of, number = pair // max(1, len(u)), pair % max(1, len(u))
+        counts = np.zeros((len(u), n_classes), np.int32)
+        train = ~held[doc_of]
+        np.add.at(counts, (number[train], klass[doc_of[train]]), times[train])
+        cut = np.searchsorted(doc_of, np.arange(n + 1))
+        return b.select(["doc", "held_out"]), per_row, cut, number.astype(np.int32), times.astype(np.int32), u, words, counts
+
+    def write(group: list[tuple]) -> Iterator[pa.RecordBatch]:
+        """One dictionary for all batches of a group, and their documents by its numbers."""
+        name, done = uuid.uuid4().int >> 65, 0
+        every, at = np.unique(np.concatenate([g[5] for g in group]), return_index=True)
+        spelled = [w for g in group for w in g[6]]
+        words = [spelled[i] for i in at.tolist()]
+        counts = np.zeros((len(every), n_classes), np.int32)
+        press = zstandard.ZstdCompressor(level=3)
+        none = lambda k, m: pa.nulls(m, kinds[k])
+        for ids, per_row, cut, number, times, u, _, c in group:
+            to, n = np.searchsorted(every, u).astype(np.int32), len(per_row)
+            counts[to] += c
+            number = to[number]  # still ascending in each document, as hashes are
+            ends = cut.tolist()
+            bag = [press.compress(np.concatenate([np.diff(number[x:y], prepend=0), times[x:y]]).astype(np.int32).tobytes()) for x, y in zip(ends[:-1], ends[1:])]
+            cols = [pa.array(np.full(n, name)), pa.array(np.arange(done, done + n)), *ids.columns, pa.array(per_row), pa.array(bag, pa.binary()), none("words", n), none("counts", n)]
+            yield pa.RecordBatch.from_arrays(cols, names)
+            done += n
+        for a in range(0, len(words), 1 << 15):  # a dictionary in slices: `row` holds the first number of each
+            part = words[a : a + (1 << 15)]
+            c = counts[a : a + (1 << 15)]
+            inner = pa.ListArray.from_arrays(pa.array(np.arange(len(part) + 1, dtype=np.int32) * n_classes), pa.array(c.ravel()))
+            one = pa.array([0, len(part)], pa.int32())
             yield pa.RecordBatch.from_arrays(
                 [
-                    pa.array(np.full(n, name)), pa.array(np.arange(n)), b.column("doc"), b.column("held_out"), pa.array(per_row),
-                    pa.array(bag, pa.binary()), none("words"), none("counts"),
+                    pa.array([name]), pa.array([a]), none("doc", 1), none("held_out", 1), none("n_words", 1), none("bag", 1),
+                    pa.ListArray.from_arrays(one, pa.array(part, pa.binary()).cast(pa.string())), pa.ListArray.from_arrays(one, inner),
                 ],
                 names,
             )
-            for a in range(0, len(words), 1 << 15):  # a dictionary in slices: `row` holds the first number of each
-                part = words[a : a + (1 << 15)]
-                c = counts[a : a + (1 << 15)]
-                inner = pa.ListArray.from_arrays(pa.array(np.arange(len(part) + 1, dtype=np.int32) * n_classes), pa.array(c.ravel()))
-                one = pa.array([0, len(part)], pa.int32())
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array([name]), pa.array([a]), none("doc", 1), none("held_out", 1), none("n_words", 1), none("bag", 1),
-                        pa.ListArray.from_arrays(one, pa.array(part, pa.binary()).cast(pa.string())), pa.ListArray.from_arrays(one, inner),
-                    ],
-                    names,
-                )
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        group, held_bytes = [], 0
+        for b in batches:
+            if not b.num_rows:
+                continue
+            group.append(read(b))
+            held_bytes += b.column("text").nbytes
+            if held_bytes >= GROUP_BYTES:
+                yield from write(group)
+                group, held_bytes = [], 0
+        if group:
+            yield from write(group)
 
     ddl = "batch bigint, row bigint, doc bigint, held_out boolean, n_words bigint, bag binary, words array<string>, counts array<array<int>>"
     return map_arrow(docs, run, ddl)
