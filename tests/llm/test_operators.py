@@ -147,7 +147,11 @@ def test_word_probabilities_sum_over_segmentations():
     assert np.exp(p.first[0]).sum() == pytest.approx(1, abs=0.01) and np.exp(p.on[0]).sum() + math.exp(p.stop[0]) == pytest.approx(1, abs=0.01)
 
 
-def test_scores(docs, empty):
+@pytest.mark.parametrize("group", [1, 32 << 20])
+def test_scores(docs, empty, monkeypatch, group):
+    """One dictionary per batch, and one for many small batches, give the same counts."""
+    monkeypatch.setattr(common, "BATCH_BYTES", 300)
+    monkeypatch.setattr(lattice_lm, "GROUP_BYTES", group)
     got = lattice_lm.score(docs[0]).collect()
     bags = [[*(t or "").lower().encode().split(), None] for _, t, *_ in docs[1]]
     held = [zlib.crc32(("" if i is None else str(i)).encode()) % 10 == 0 for i, *_ in docs[1]]
