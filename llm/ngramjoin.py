@@ -319,8 +319,9 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wor
     equal = facts.where("n > 0 and doc is not null").groupBy("one", "two").agg(F.min("doc").alias("rep"), F.max("n").alias("n"))
     equal = keep(equal, "equal")
     met = _stars(_meetings(known, words, num, den))
-    reps = equal.select(F.col("rep").alias("doc")).distinct()
-    met = met.join(reps.withColumnRenamed("doc", "a"), "a", "left_semi").join(reps.withColumnRenamed("doc", "b"), "b", "left_semi")
+    # a name may leave its batch with a copy whose set has a smaller id elsewhere, so each end stands for its sets' reps
+    rep_of = keep(facts.where("n > 0 and doc is not null").join(equal, ["one", "two"]).select("doc", "rep").distinct(), "reps")
+    met = met.join(rep_of.toDF("a", "x"), "a").join(rep_of.toDF("b", "y"), "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
     trees = connected(met).withColumnRenamed("node", "doc").withColumnRenamed("component_id", "tree")
     sized = trees.join(equal.groupBy(F.col("rep").alias("doc")).agg(F.sum("n").alias("n")), "doc")
     # a large tree is cut by set size: bands in which, or next to which, all similar sizes lie, and parts of a band by hash

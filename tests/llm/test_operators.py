@@ -193,6 +193,23 @@ def test_classes(spark, docs, monkeypatch, tile):
     assert got == {i: (len(s[i]), low[i]) for i in s}
 
 
+def spread(spark, batches):
+    """A DataFrame with one partition, so one batch, per list of rows."""
+    rows = spark.sparkContext.parallelize(batches, len(batches)).flatMap(lambda x: x)
+    return spark.createDataFrame(rows, "doc_id bigint, text string")
+
+
+def test_near_copies_beside_exact_copies_of_other_batches(spark):
+    """A near copy shares a batch only with a copy that does not have its set's smallest id."""
+    text = [f"s{i}" for i in range(200)]
+    near = [*text[:90], "other", *text[91:]]
+    base, close = " ".join(text), " ".join(near)
+    df = spread(spark, [[(1, base)], [(5, base), (7, close)], [(6, close), (8, base)], [(9, "far away from all of them")]])
+    assert {r.doc_id: r.component_id for r in ngramjoin.classes(df).collect()} == {1: 1, 5: 1, 7: 1, 6: 1, 8: 1, 9: 9}
+    df = spread(spark, [[(1, base)], [(5, base), (7, close)]])
+    assert {r.doc_id: r.component_id for r in ngramjoin.classes(df).collect()} == {1: 1, 5: 1, 7: 1}
+
+
 def test_group_names_meet_whenever_sets_are_similar():
     rng = np.random.default_rng(4)
     for _ in range(300):
