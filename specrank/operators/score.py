@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-FULL_LIMIT = 50_000_000
+from .index import build_index, gains, query_constant
 
 
 def score_unsmoothed(queries: DataFrame, mix: DataFrame) -> DataFrame:
@@ -16,14 +16,15 @@ def score_unsmoothed(queries: DataFrame, mix: DataFrame) -> DataFrame:
 
 
 def score_full(queries: DataFrame, entities: DataFrame, mix: DataFrame, bg: DataFrame, lam: float) -> DataFrame:
-    """Smoothed score of every entity for every query.  An oracle for the index: it pairs all queries with all
-    entities, so it refuses beyond FULL_LIMIT rows.  Words outside the background are dropped."""
-    rows = queries.count() * entities.count()
-    if rows > FULL_LIMIT:
-        raise ValueError(f"{rows} query words x entities: use the index")
-    q = queries.join(bg.withColumnRenamed("p", "bg"), "word")
-    x = entities.select("entity_id").crossJoin(F.broadcast(q)).join(mix, ["entity_id", "word"], "left")
-    return x.groupBy("query_id", "entity_id").agg(F.sum(F.col("qtf") * F.log((1 - lam) * F.coalesce("p", F.lit(0.0)) + lam * F.col("bg"))).alias("score"))
+    """Smoothed score of every entity for every query: the query's constant, plus gains where words are shared.
+
+    Words and entities are never paired; only the result has a row per query and entity.  Words outside the
+    background are dropped.
+    """
+    gain = gains(queries, build_index(mix, bg, lam, 0.0)).withColumnRenamed("score", "gain")
+    every = entities.select("entity_id").crossJoin(F.broadcast(query_constant(queries, bg, lam)))
+    score = F.col("alpha") + F.coalesce("gain", F.lit(0.0))
+    return every.join(gain, ["query_id", "entity_id"], "left").select("query_id", "entity_id", score.alias("score"))
 
 
 def likelihood(queries: DataFrame, mix: DataFrame) -> DataFrame:

@@ -162,7 +162,7 @@ query("em_bg_posterior")(_posterior("bg"))
 
 # scoring and search
 query("score_unsmoothed")(lambda w: sc.score_unsmoothed(w.queries("full"), w.mixed("rare", "full")[0]))
-query("score_full")(lambda w: sc.score_full(w.queries("full").where("query_id <= 5"), w.full.select("entity_id").distinct(), w.mixed("rare", "full")[0], w.bg("full"), LAM))
+query("score_full")(lambda w: sc.score_full(w.queries("full"), w.full.select("entity_id").distinct(), w.mixed("rare", "full")[0], w.bg("full"), LAM))
 query("index_postings")(lambda w: w.postings("rare", "full"))
 query("search_topk")(lambda w: w.rank("rare", "full"))
 query("query_constant")(lambda w: ix.query_constant(w.queries("full"), w.bg("full"), LAM))

@@ -89,6 +89,25 @@ def test_index_plus_constant_is_full_score(toy, spark):
     assert raw == pytest.approx({k: math.log(r) for k, r in ((k, math.exp(v)) for k, v in raw.items())})
 
 
+def test_full_score_of_every_query(spark):
+    """Every query of the workload with every entity, against the product form word by word."""
+    from specrank.plans.queries import QUERIES
+    from specrank.plans.world import LAM, World
+
+    sf = "/root/testdata/sf0.001"
+    got = {(r.query_id, r.entity_id): r.score for r in QUERIES["score_full"](spark, sf).collect()}
+    w = World(spark, sf)
+    bg = table(w.bg("full"), "word")
+    p = table(w.mixed("rare", "full")[0], "entity_id", "word")
+    words = [r for r in w.queries("full").collect() if r.word in bg]
+    entities = [r.entity_id for r in w.full.select("entity_id").distinct().collect()]
+    want = {(r.query_id, e): 0.0 for r in words for e in entities}
+    for r in words:
+        for e in entities:
+            want[r.query_id, e] += r.qtf * math.log((1 - LAM) * p.get((e, r.word), 0.0) + LAM * bg[r.word])
+    assert len({q for q, _ in want}) > 5 and got == pytest.approx(want, abs=2e-6)
+
+
 def test_backoff_and_mixtures(toy, spark):
     specs, bag, _ = toy
     sel = est.even_selection(specs)
