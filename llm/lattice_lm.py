@@ -281,11 +281,16 @@ def score(
     floor = np.log(0.1) - np.log(total + 0.1 * (v_size + 1))
 
     def mixed(count: np.ndarray, count_all: np.ndarray, k: int, spelled: np.ndarray) -> np.ndarray:
-        """Log probability in class k of words with these counts and this probability by the lattice."""
+        """Log probability in class k of words with these counts and this log probability by the lattice.
+
+        All in log space: the lattice's share of a long word is far below the least double.
+        """
         if not total:
-            return np.log(0.5) + np.log(spelled)
-        back = (1 - LATTICE_SHARE) * count_all / total + LATTICE_SHARE * spelled
-        return np.log(np.maximum(count - DISCOUNT, 0) + (DISCOUNT * types[k]) * back) - np.log(n[k])
+            return np.log(0.5) + spelled
+        kept = DISCOUNT * types[k]
+        with np.errstate(divide="ignore"):
+            seen = np.log(np.maximum(count - DISCOUNT, 0) + kept * (1 - LATTICE_SHARE) * count_all / total)
+        return np.logaddexp(seen, np.log(kept * LATTICE_SHARE) + spelled) - np.log(n[k])
 
     def weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         v, pieces = shared.value
@@ -295,8 +300,7 @@ def score(
                 c = np.stack([part.column(f"c{k}").to_numpy() for k in range(n_classes)], 1).astype(float)
                 every = c.sum(1)
                 lat = word_lattice(part.column("word"), v)
-                with np.errstate(divide="ignore"):
-                    logs = np.stack([mixed(c[:, k], every, k, np.exp(np.maximum(log_words(lat, pieces, k), -690.0))) for k in use], 1).astype(np.float32)
+                logs = np.stack([mixed(c[:, k], every, k, log_words(lat, pieces, k)) for k in use], 1).astype(np.float32)
                 # the count, exactly, and the logs: 8 + 4 bytes a class
                 packed = np.concatenate([every.astype(np.int64)[:, None].view(np.float32), logs], 1)
                 cut = np.arange(part.num_rows + 1, dtype=np.int32) * (4 * packed.shape[1])
@@ -306,7 +310,7 @@ def score(
     weighed = map_arrow(words, weigh, "word string, bag binary")
     back = entries.select("batch", "number", "word").join(weighed, "word").select("batch", "number", "bag")
     prior = np.log((ends[use] + 1) / (ends[use] + 1).sum())
-    end_logs = np.array([mixed(ends[k : k + 1], np.array([ends.sum()]), k, np.zeros(1))[0] if total else math.log(0.5) for k in use])
+    end_logs = np.array([mixed(ends[k : k + 1], np.array([ends.sum()]), k, np.full(1, -np.inf))[0] if total else math.log(0.5) for k in use])
     end_base = math.log(ends.sum() + 0.1) - math.log(total + 0.1 * (v_size + 1))
 
     rows = coded.where("words is null").select("batch", F.lit(1).alias("kind"), "row", "doc", "held_out", "n_words", "bag")

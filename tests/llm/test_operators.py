@@ -162,6 +162,22 @@ def test_scores(docs, empty, monkeypatch, group):
     assert all(r.score < 0 for r in got) and lattice_lm.score(empty).count() == 0
 
 
+def test_long_words_cost_all_their_pieces(spark):
+    """Words far below the least double keep the whole probability that the forward recursion gives them."""
+    held = [i for i in range(200) if zlib.crc32(str(i).encode()) % 10 == 0][:3]
+    long = ["qzxj" * 75, "qzxj" * 2000, "\U00012345" * 40]
+    rows = list(zip(held, long))
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    v = subword.Vocabulary.load()
+    p = lattice_lm.Pieces.of_counts(v, np.zeros((1, len(v.pieces))), np.zeros(1))
+    log_word = lattice_lm.log_words(lattice_lm.word_lattice(pa.array(long), v), p, 0)
+    got = {r.doc_id: r.score for r in lattice_lm.score(df, class_col=None).collect()}  # nothing trains: word or end by halves
+    assert [got[i] for i in held] == pytest.approx(list((log_word + 2 * math.log(0.5)) / math.log(10)), rel=1e-5) and log_word.min() < -7000
+    train = next(i for i in range(200) if i not in held and zlib.crc32(str(i).encode()) % 10)
+    got = {r.doc_id: r.score for r in lattice_lm.score(df.union(spark.createDataFrame([(train, "some plain words to train on")], df.schema)), class_col=None).collect()}
+    assert got[held[1]] < 20 * got[held[0]] < 0
+
+
 def test_held_out_texts_gain(spark):
     r = registry.QUERIES["op4_lattice_lm"](spark, "/root/testdata/sf0.01").where("held_out").agg(F.sum("score"), F.sum("base_score")).first()
     assert r[0] > r[1]
