@@ -91,7 +91,7 @@ def content_names(h: np.ndarray, bounds: np.ndarray, num: int, den: int) -> tupl
     own = np.searchsorted(lows, size, side="right") - 1
     low = np.searchsorted(lows, -(-size * num // den), side="right") - 1
     out_rows, out_names = [], []
-    for step in range(3):
+    for step in range(len(lows)):
         c = own - step
         use = (size > 0) & (c >= np.maximum(low, 0)) & (c >= 0)
         if not use.any():

@@ -239,6 +239,17 @@ def test_group_names_meet_whenever_sets_are_similar():
             assert set(name[row == 0]) & set(name[row == 1])
 
 
+@pytest.mark.parametrize("num", [70, 50, 30])
+def test_group_names_meet_at_low_thresholds(num):
+    """Sets of similar enough but very different sizes lie several size classes apart."""
+    rng = np.random.default_rng(6)
+    for larger in range(1, 60):
+        a = np.unique(rng.integers(0, 2**63, larger, dtype=np.uint64))
+        b = a[np.sort(rng.permutation(larger)[: -(-larger * num // 100)])]
+        row, name = ngramjoin.content_names(np.concatenate([a, b]), np.array([0, len(a), len(a) + len(b)]), num, 100)
+        assert set(name[row == 0]) & set(name[row == 1])
+
+
 # 6
 def test_mixture(spark, docs, empty):
     p = mixing.plan_mix(docs[0]).collect()
