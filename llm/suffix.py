@@ -18,10 +18,9 @@ LENGTH = 200
 def mark(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """key, doc, text, spans: the repeated `length`-byte strings of every text (null text: empty), as runs of starts.
 
-    Prefix doubling on sampled positions.  The first names are those of strings of length/2 at sampled positions
-    (the least of each run of positions, so that every string of `length` bytes contains one); positions whose
-    name is unique drop out.  The next names are those of pairs at offset length/2, which is the threshold: first
-    of whole runs of positions, then, where runs differ, of each position (see `repeats`).
+    Anchors and window hashes in place of prefix doubling (see `repeats`): runs of windows share the gram of length/2
+    bytes with the least hash, runs are compared by hashes of their contents, and only where runs of one anchor
+    differ is each window named, by one rolling hash of its `length` bytes.
     """
     return repeated_spans(keyed(docs, id_col, text_col), "byte", length, length // 2, "anywhere")
 
