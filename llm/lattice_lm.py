@@ -1,10 +1,12 @@
 """Language-model scoring by subword lattices.
 
-A word's probability sums over all ways to write it with the pieces of an existing vocabulary, by the forward
-recursion in log space; the vocabulary's scores weight the pieces, and the training documents refine the weights by
-expected counts.  On top of that lattice a whole word seen in training is one more arc.  A document is a chain of
-word lattices and an end, and its probability is the sum over the classes (languages, say) that it may have come
-from.  Every distribution here sums to one.
+A document is a stream of pieces of an existing vocabulary, drawn one by one by the vocabulary's scores, until the
+end comes; its probability sums over all segmentations of its words, by the forward recursion in log space.  No
+piece crosses from one word into the next, so a document's lattice is the chain of its words' lattices, and each
+distinct word is worked on once.
+
+Beside that marginal a model that has learned the words themselves is reported: discounted counts of training words,
+and what is kept back goes to the lattice (`mixed_score`).
 
 No row per token is ever shuffled.  Texts are read once: each group of batches becomes a dictionary of its distinct
 words and, per document, the numbers of its words; counts and scores travel between the word table and the
@@ -25,18 +27,11 @@ from pyspark.sql import functions as F
 
 from .bytekit import Rolling, byte_symbols, chunks, lower_ascii, word_bounds
 from .common import keep, map_arrow, table
-from .subword import BLANK, MODEL, Vocabulary, lattice, log_sums, log_sums_back
+from .subword import BLANK, MODEL, Vocabulary, lattice, log_sums
 
 HOLD_OUT = 10
-#: Kept back from every count of a word seen in a class, for words not seen there.
+#: Kept back from every count of a training word, for the lattice.
 DISCOUNT = 0.75
-#: Of what is kept back, the share that goes to the lattice; the rest to the words of all classes.
-LATTICE_SHARE = 0.8
-#: Pseudo-counts by which the vocabulary's own scores enter the refined weights.
-PRIOR_COUNT = 500.0
-ROUNDS = 2
-#: Classes beyond so many are merged by hash; memory on the driver is this times the vocabulary.
-MAX_CLASSES = 16
 #: Batches share one dictionary until they hold so many bytes of text: the more, the fewer words travel twice.
 GROUP_BYTES = 32 << 20
 
@@ -44,20 +39,19 @@ GROUP_BYTES = 32 << 20
 # ---- texts to numbers ------------------------------------------------------------------------------------------
 
 
-def code(docs: DataFrame, n_classes: int) -> DataFrame:
-    """Rows of two kinds per group of batches: its dictionary (words, counts in training by class), and its documents
+def code(docs: DataFrame) -> DataFrame:
+    """Rows of two kinds per group of batches: its dictionary (words, counts in training), and its documents
     (numbers of their words in the dictionary and how often each occurs)."""
     kinds = {
         "batch": pa.int64(), "row": pa.int64(), "doc": pa.int64(), "held_out": pa.bool_(), "n_words": pa.int64(),
-        "bag": pa.binary(), "words": pa.list_(pa.string()), "counts": pa.list_(pa.list_(pa.int32())),
+        "bag": pa.binary(), "words": pa.list_(pa.string()), "counts": pa.list_(pa.int64()),
     }
     names = list(kinds)
 
     def read(b: pa.RecordBatch) -> tuple:
-        """Of one batch: rows, words per row, distinct (row, number, times), hashes, words and class counts of its words."""
+        """Of one batch: rows, words per row, distinct (row, number, times), hashes, words and training counts of its words."""
         n = b.num_rows
         held = b.column("held_out").to_numpy(zero_copy_only=False).astype(bool)
-        klass = b.column("class").to_numpy()
         per_row = np.zeros(n, np.int64)
         hashes, rows, words, known = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)], [], [np.zeros(0, np.uint64)]
         for start, stop, data, offsets in chunks(b.column("text")):
@@ -78,9 +72,7 @@ def code(docs: DataFrame, n_classes: int) -> DataFrame:
         words = [words[i] for i in at.tolist()]
         pair, times = np.unique(row * max(1, len(u)) + np.searchsorted(u, h), return_counts=True)
         doc_of, number = pair // max(1, len(u)), pair % max(1, len(u))
-        counts = np.zeros((len(u), n_classes), np.int32)
-        train = ~held[doc_of]
-        np.add.at(counts, (number[train], klass[doc_of[train]]), times[train])
+        counts = np.bincount(number, weights=np.where(held[doc_of], 0, times), minlength=len(u)).astype(np.int64)
         cut = np.searchsorted(doc_of, np.arange(n + 1))
         return b.select(["doc", "held_out"]), per_row, cut, number.astype(np.int32), times.astype(np.int32), u, words, counts
 
@@ -90,7 +82,7 @@ def code(docs: DataFrame, n_classes: int) -> DataFrame:
         every, at = np.unique(np.concatenate([g[5] for g in group]), return_index=True)
         spelled = [w for g in group for w in g[6]]
         words = [spelled[i] for i in at.tolist()]
-        counts = np.zeros((len(every), n_classes), np.int32)
+        counts = np.zeros(len(every), np.int64)
         press = zstandard.ZstdCompressor(level=3)
         none = lambda k, m: pa.nulls(m, kinds[k])
         for ids, per_row, cut, number, times, u, _, c in group:
@@ -104,13 +96,11 @@ def code(docs: DataFrame, n_classes: int) -> DataFrame:
             done += n
         for a in range(0, len(words), 1 << 15):  # a dictionary in slices: `row` holds the first number of each
             part = words[a : a + (1 << 15)]
-            c = counts[a : a + (1 << 15)]
-            inner = pa.ListArray.from_arrays(pa.array(np.arange(len(part) + 1, dtype=np.int32) * n_classes), pa.array(c.ravel()))
             one = pa.array([0, len(part)], pa.int32())
             yield pa.RecordBatch.from_arrays(
                 [
                     pa.array([name]), pa.array([a]), none("doc", 1), none("held_out", 1), none("n_words", 1), none("bag", 1),
-                    pa.ListArray.from_arrays(one, pa.array(part, pa.binary()).cast(pa.string())), pa.ListArray.from_arrays(one, inner),
+                    pa.ListArray.from_arrays(one, pa.array(part, pa.binary()).cast(pa.string())), pa.ListArray.from_arrays(one, pa.array(counts[a : a + (1 << 15)])),
                 ],
                 names,
             )
@@ -128,43 +118,13 @@ def code(docs: DataFrame, n_classes: int) -> DataFrame:
         if group:
             yield from write(group)
 
-    ddl = "batch bigint, row bigint, doc bigint, held_out boolean, n_words bigint, bag binary, words array<string>, counts array<array<int>>"
+    ddl = "batch bigint, row bigint, doc bigint, held_out boolean, n_words bigint, bag binary, words array<string>, counts array<bigint>"
     return map_arrow(docs, run, ddl)
 
 
 # ---- the lattice of words --------------------------------------------------------------------------------------
 
 
-class Pieces:
-    """Log weights per class: of pieces that begin a word, of pieces that go on, and of stopping; each kind sums to one."""
-
-    def __init__(self, v: Vocabulary, first: np.ndarray, on: np.ndarray, stop: np.ndarray, other: np.ndarray):
-        self.first, self.on, self.stop, self.other = first, on, stop, other
-        self.begins = starts_word(v)
-
-    @classmethod
-    def of_counts(cls, v: Vocabulary, counts: np.ndarray, stops: np.ndarray) -> Pieces:
-        """counts: (classes, pieces) expected numbers; stops: words per class.  The vocabulary's scores are the prior."""
-        words, begins = np.isin(v.kinds, (1, 4)), starts_word(v)
-        share = np.where(words, np.exp(v.scores), 0.0)
-        first = counts * (words & begins) + PRIOR_COUNT * share * begins / (share * begins).sum()
-        # bytes spell what no piece covers: one more way to go on, small and equal for all 256
-        on = counts * (words & ~begins) + PRIOR_COUNT * share * ~begins / (share * ~begins).sum()
-        ends = stops[:, None] + PRIOR_COUNT
-        spell = np.full_like(ends, 1.0)
-        total = on.sum(1, keepdims=True) + ends + spell
-        with np.errstate(divide="ignore"):
-            return cls(v, np.log(first / (first.sum(1, keepdims=True) + spell)), np.log(on / total), np.log(ends / total)[:, 0], np.log(spell / total / 256)[:, 0])
-
-    def arcs(self, k: int, piece: np.ndarray, n_bytes: np.ndarray) -> np.ndarray:
-        own = np.where(self.begins[piece], self.first[k][piece], self.on[k][piece])
-        return np.where(piece >= 0, own, self.other[k] * n_bytes)
-
-
-def starts_word(v: Vocabulary) -> np.ndarray:
-    return np.array([p.startswith(b" ") for p in v.pieces])
-
-
 def word_lattice(words: pa.Array, v: Vocabulary):
     """The lattice of the words of a column, each with a blank in front."""
     raw = words.cast(pa.large_binary())
@@ -176,152 +136,93 @@ def word_lattice(words: pa.Array, v: Vocabulary):
     return lattice(np.insert(body, o[:-1], BLANK), o + np.arange(n + 1), v.trie)
 
 
-def log_words(lat, pieces: Pieces, k: int) -> np.ndarray:
-    """Log of the summed weight of all segmentations of each word, its stop included."""
-    alpha = log_sums(lat, pieces.arcs(k, lat.piece, lat.end - lat.start))
-    return alpha[lat.offsets[1:] - 1] + pieces.stop[k]
-
+def log_words(lat, v: Vocabulary, log_end: float) -> np.ndarray:
+    """Log of the summed weight of all segmentations of each word; before every piece the stream has not ended.
 
-def expected(lat, pieces: Pieces, k: int, of_class: np.ndarray, n_pieces: int) -> np.ndarray:
-    """Expected numbers of each piece in the words of a class, each distinct word once."""
-    w = pieces.arcs(k, lat.piece, lat.end - lat.start)
-    alpha, beta = log_sums(lat, w), log_sums_back(lat, w)
-    unit = np.repeat(np.arange(len(lat.offsets) - 1), np.diff(lat.offsets))
-    total = alpha[lat.offsets[1:] - 1]
-    with np.errstate(invalid="ignore"):
-        post = np.exp(alpha[lat.start] + w + beta[lat.end] - total[unit[lat.start]])
-    use = (lat.piece >= 0) & of_class[unit[lat.start]] & np.isfinite(post)
-    return np.bincount(lat.piece[use], weights=post[use], minlength=n_pieces)
+    A character that no piece covers weighs what the vocabulary takes for an unknown one.
+    """
+    go_on = math.log1p(-math.exp(log_end))
+    alpha = log_sums(lat, np.where(lat.piece >= 0, v.scores[lat.piece], v.unknown) + go_on)
+    return alpha[lat.offsets[1:] - 1]
 
 
-def refine(words: DataFrame, v: Vocabulary, n_classes: int, rounds: int = ROUNDS) -> Pieces:
-    """Piece weights by expectation-maximisation over the distinct training words of each class.
+def whole_word(v: Vocabulary, log_end: float) -> float:
+    """Log factor that turns a word's weight in the stream into its probability among words.
 
-    What comes to the driver is one number per class and piece, whatever the data.
+    A word is a piece that begins one, then pieces that go on, until a piece begins the next word or the stream ends.
     """
-    sc = words.sparkSession.sparkContext
-    vocabulary = sc.broadcast(v)
-    n_pieces = len(v.pieces)
-    counts, stops = np.zeros((n_classes, n_pieces)), np.zeros(n_classes)
-    for _ in range(rounds):
-        weights = sc.broadcast(Pieces.of_counts(v, counts, stops))
-
-        def run(batches: Iterator[pa.RecordBatch], weights=weights) -> Iterator[pa.RecordBatch]:
-            total, seen = np.zeros((n_classes, n_pieces)), np.zeros(n_classes)
-            for b in batches:
-                c = np.stack([x.to_numpy() for x in (b.column(f"c{k}") for k in range(n_classes))], 1) > 0
-                for a in range(0, b.num_rows, 20_000):
-                    lat = word_lattice(b.column("word").slice(a, 20_000), vocabulary.value)
-                    for k in range(n_classes):
-                        of = c[a : a + 20_000, k]
-                        if of.any():
-                            total[k] += expected(lat, weights.value, k, of, n_pieces)
-                            seen[k] += of.sum()
-            k, piece = np.nonzero(total)
-            cols = (np.append(k, np.arange(n_classes)).astype(np.int32), np.append(piece, np.full(n_classes, -1)).astype(np.int32), np.append(total[k, piece], seen))
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in cols], ["k", "piece", "n"])
-
-        found = map_arrow(words, run, "k int, piece int, n double").groupBy("k", "piece").agg(F.sum("n").alias("n")).collect()
-        counts, stops = np.zeros((n_classes, n_pieces)), np.zeros(n_classes)
-        for k, piece, n in found:
-            if piece < 0:
-                stops[k] = n
-            else:
-                counts[k, piece] = n
-    return Pieces.of_counts(v, counts, stops)
+    begins = np.exp(v.scores[starts_word(v)]).sum()
+    go_on = 1 - math.exp(log_end)
+    return math.log1p(math.exp(log_end) / (go_on * begins))
+
+
+def starts_word(v: Vocabulary) -> np.ndarray:
+    return np.array([p.startswith(b" ") for p in v.pieces]) & np.isin(v.kinds, (1, 4))
 
 
 # ---- scoring ---------------------------------------------------------------------------------------------------
 
 
-def score(
-    docs: DataFrame,
-    id_col: str = "doc_id",
-    text_col: str = "text",
-    class_col: str | None = "lang",
-    model: str = MODEL,
-) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score; one row per row of `docs`.
+def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model: str = MODEL, scores: str = "zipf") -> DataFrame:
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, mixed_score; one row per row of `docs`.
 
-    Documents whose crc32(id as text) mod 10 is not 0 train; a null id counts as an empty text there.  Null and empty
-    texts have the end as their only token; repeated rows are documents of their own and train as often; the class
-    column may be null or absent and is only used to group training documents.  Without training documents both
-    scores rest on the vocabulary alone.
+    `score` is the lattice's marginal by the vocabulary's scores alone; only the chance of the end is learned (ends per
+    training token).  `base_score` and `mixed_score` learn the words' counts too.  Documents whose crc32(id as text)
+    mod 10 is not 0 train; a null id counts as an empty text there.  Null and empty texts have the end as their only
+    token; repeated rows are documents of their own and train as often; other columns are not read.  Without training
+    documents the end has an even chance and the lattice stands for the counts.
     """
     spark = docs.sparkSession
     held = (F.crc32(F.coalesce(F.col(f"`{id_col}`").cast("string"), F.lit("")).cast("binary")) % HOLD_OUT) == 0
-    d = docs.select(F.col(f"`{id_col}`").cast("bigint").alias("doc"), F.col(f"`{text_col}`").cast("string").alias("text"), held.alias("held_out"), (F.col(f"`{class_col}`").cast("string") if class_col else F.lit("")).alias("c"))
-    per_class = d.groupBy("c", "held_out").count().limit(4 * MAX_CLASSES + 1).collect()
-    values = sorted({r.c for r in per_class if r.c is not None})
-    if len(values) + 1 > MAX_CLASSES:
-        n_classes, klass = MAX_CLASSES, F.pmod(F.xxhash64("c"), F.lit(MAX_CLASSES)).cast("int")
-    else:
-        n_classes, klass = len(values) + 1, F.lit(0)
-        for i, value in enumerate(values):
-            klass = F.when(F.col("c") == value, F.lit(i + 1)).otherwise(klass)
-    d = d.withColumn("class", klass.cast("int"))
-    ends = np.zeros(n_classes)
-    for r in d.where(~F.col("held_out")).groupBy("class").count().collect():
-        ends[r["class"]] = r["count"]
-
-    coded = keep(code(d.select("doc", "text", "held_out", "class"), n_classes), "coded")
+    d = docs.select(F.col(f"`{id_col}`").cast("bigint").alias("doc"), F.col(f"`{text_col}`").cast("string").alias("text"), held.alias("held_out"))
+    ends = d.where(~F.col("held_out")).count()
+
+    coded = keep(code(d), "coded")
     slices = coded.where("words is not null").select("batch", "row", F.posexplode(F.arrays_zip("words", "counts")).alias("i", "w"))
     entries = slices.select("batch", (F.col("row") + F.col("i")).cast("int").alias("number"), F.col("w.words").alias("word"), F.col("w.counts").alias("n"))
-    sums = [F.sum(F.col("n")[k]).cast("bigint").alias(f"c{k}") for k in range(n_classes)]
-    words = keep(entries.groupBy("word").agg(*sums), "words")
-    facts = words.agg(*[F.sum(f"c{k}").alias(f"n{k}") for k in range(n_classes)], *[F.count_if(F.col(f"c{k}") > 0).alias(f"t{k}") for k in range(n_classes)], F.count_if(sum(F.col(f"c{k}") for k in range(n_classes)) > 0).alias("types")).first()
-    n = np.array([facts[f"n{k}"] or 0 for k in range(n_classes)], float) + ends
-    types = np.array([facts[f"t{k}"] or 0 for k in range(n_classes)], float) + (ends > 0)
-    total, v_size = n.sum(), int(facts["types"] or 0) + int(ends.sum() > 0)
-
-    v = Vocabulary.load(model)
-    pieces = refine(words, v, n_classes)
-    use = np.flatnonzero(n > 0) if total else np.array([0])
-    shared = spark.sparkContext.broadcast((v, pieces))
-    floor = np.log(0.1) - np.log(total + 0.1 * (v_size + 1))
-
-    def mixed(count: np.ndarray, count_all: np.ndarray, k: int, spelled: np.ndarray) -> np.ndarray:
-        """Log probability in class k of words with these counts and this log probability by the lattice.
-
-        All in log space: the lattice's share of a long word is far below the least double.
-        """
+    words = keep(entries.groupBy("word").agg(F.sum("n").alias("c")), "words")
+    facts = words.agg(F.sum("c").alias("n"), F.count_if(F.col("c") > 0).alias("types")).first()
+    total, types = int(facts["n"] or 0) + ends, int(facts["types"] or 0) + (ends > 0)
+
+    v = Vocabulary.load(model, scores)
+    shared = spark.sparkContext.broadcast(v)
+    floor = math.log(0.1) - math.log(total + 0.1 * (types + 1))
+    log_end = math.log((ends + 0.5) / (total + 1.0))
+    as_word = whole_word(v, log_end)
+    kept = math.log(DISCOUNT * types) if total else 0.0
+
+    def mixed(count: np.ndarray, spelled: np.ndarray) -> np.ndarray:
+        """Log probability of words with these counts and these log weights in the stream; all in log space."""
         if not total:
-            return np.log(0.5) + spelled
-        kept = DISCOUNT * types[k]
+            return np.log(0.5) + spelled + as_word
         with np.errstate(divide="ignore"):
-            seen = np.log(np.maximum(count - DISCOUNT, 0) + kept * (1 - LATTICE_SHARE) * count_all / total)
-        return np.logaddexp(seen, np.log(kept * LATTICE_SHARE) + spelled) - np.log(n[k])
+            return np.logaddexp(np.log(np.maximum(count - DISCOUNT, 0)), kept + spelled + as_word) - math.log(total)
 
     def weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        v, pieces = shared.value
+        v = shared.value
         for b in batches:
-            for a in range(0, b.num_rows, 20_000):
-                part = b.slice(a, 20_000)
-                c = np.stack([part.column(f"c{k}").to_numpy() for k in range(n_classes)], 1).astype(float)
-                every = c.sum(1)
-                lat = word_lattice(part.column("word"), v)
-                logs = np.stack([mixed(c[:, k], every, k, log_words(lat, pieces, k)) for k in use], 1).astype(np.float32)
-                # the count, exactly, and the logs: 8 + 4 bytes a class
-                packed = np.concatenate([every.astype(np.int64)[:, None].view(np.float32), logs], 1)
-                cut = np.arange(part.num_rows + 1, dtype=np.int32) * (4 * packed.shape[1])
+            for a in range(0, b.num_rows, 5_000):
+                part = b.slice(a, 5_000)
+                logs = log_words(word_lattice(part.column("word"), v), v, log_end)
+                # the count and the log, exactly: 16 bytes
+                packed = np.stack([part.column("c").to_numpy(), logs.view(np.int64)], 1)
+                cut = np.arange(part.num_rows + 1, dtype=np.int32) * 16
                 packed = pa.BinaryArray.from_buffers(pa.binary(), part.num_rows, [None, pa.py_buffer(cut.tobytes()), pa.py_buffer(packed.tobytes())])
                 yield pa.RecordBatch.from_arrays([part.column("word"), packed], ["word", "bag"])
 
     weighed = map_arrow(words, weigh, "word string, bag binary")
     back = entries.select("batch", "number", "word").join(weighed, "word").select("batch", "number", "bag")
-    prior = np.log((ends[use] + 1) / (ends[use] + 1).sum())
-    end_logs = np.array([mixed(ends[k : k + 1], np.array([ends.sum()]), k, np.full(1, -np.inf))[0] if total else math.log(0.5) for k in use])
-    end_base = math.log(ends.sum() + 0.1) - math.log(total + 0.1 * (v_size + 1))
+    end_mixed = math.log(max(ends - DISCOUNT, 0) / total) if total and ends > 1 else math.log(0.5 if not total else 0.5 / total)
+    end_base = math.log(ends + 0.1) - math.log(total + 0.1 * (types + 1))
 
     rows = coded.where("words is null").select("batch", F.lit(1).alias("kind"), "row", "doc", "held_out", "n_words", "bag")
     nothing = [F.lit(None).cast(t).alias(x) for x, t in (("doc", "bigint"), ("held_out", "boolean"), ("n_words", "bigint"))]
     entry = back.select("batch", F.lit(0).alias("kind"), F.col("number").cast("bigint").alias("row"), *nothing, "bag")
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     both = entry.unionByName(rows).repartition(parts, "batch").sortWithinPartitions("batch", "kind", "row")
-    m = len(use)
 
     def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        batch, entries_, c, table_ = None, [], None, None
+        batch, entries_, c, logs = None, [], None, None
         unpress = zstandard.ZstdDecompressor()
         for b in batches:
             names, kind = b.column("batch").to_numpy(), b.column("kind").to_numpy()
@@ -331,34 +232,34 @@ def score(
                 if s == e:
                     continue
                 if names[s] != batch:
-                    batch, entries_, c, table_ = names[s], [], None, None
+                    batch, entries_, c, logs = names[s], [], None, None
                 piece = b.slice(s, e - s)
                 if kind[s] == 0:
-                    entries_.append(_bytes(piece.column("bag"), np.float32)[0])
+                    entries_.append(_bytes(piece.column("bag"), np.int64)[0])
                     continue
                 if c is None:
-                    packed = np.concatenate([np.zeros(0, np.float32), *entries_]).reshape(-1, m + 2)
-                    c = np.ascontiguousarray(packed[:, :2]).view(np.int64)[:, 0]
-                    table_, entries_ = packed[:, 2:].astype(np.float64), []
+                    packed = np.concatenate([np.zeros(0, np.int64), *entries_]).reshape(-1, 2)
+                    c, logs = packed[:, 0].copy(), np.ascontiguousarray(packed[:, 1]).view(np.float64)
+                    learned, entries_ = mixed(c, logs), []
                 bags = [np.frombuffer(unpress.decompress(x.as_py()), np.int32).reshape(2, -1) for x in piece.column("bag")]
                 numbers, times = (np.concatenate(x) for x in zip(*((np.cumsum(y[0]), y[1]) for y in bags)))
                 owner = np.repeat(np.arange(e - s), [y.shape[1] for y in bags])
                 add = lambda w: np.bincount(owner, weights=w * times, minlength=e - s)  # noqa: B023, E731
                 base = add(np.log(c[numbers] + 0.1) - np.log(0.1) + floor) + end_base
-                known = add((c[numbers] > 0).astype(float)) + (ends.sum() > 0)
-                by_class = np.stack([add(table_[numbers, j]) + end_logs[j] + prior[j] for j in range(m)], 1)
-                top = by_class.max(1)
-                full = top + np.log(np.exp(by_class - top[:, None]).sum(1))
-                cols = [piece.column("doc"), piece.column("held_out"), pa.array(piece.column("n_words").to_numpy() + 1), pa.array(np.rint(known).astype(np.int64)), pa.array(np.full(e - s, int(total))), pa.array(base / math.log(10)), pa.array(full / math.log(10))]
-                out.append(pa.RecordBatch.from_arrays(cols, ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]))
+                known = add((c[numbers] > 0).astype(float)) + (ends > 0)
+                found = (base, add(logs[numbers]) + log_end, add(learned[numbers]) + end_mixed)
+                cols = [piece.column("doc"), piece.column("held_out"), pa.array(piece.column("n_words").to_numpy() + 1), pa.array(np.rint(known).astype(np.int64)), pa.array(np.full(e - s, total)), *(pa.array(x / math.log(10)) for x in found)]
+                out.append(pa.RecordBatch.from_arrays(cols, ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "mixed_score"]))
             yield from out
 
-    return map_arrow(both, finish, "doc_id bigint, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double")
+    return map_arrow(both, finish, "doc_id bigint, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double, mixed_score double")
 
 
 def _bytes(column: pa.Array, kind: type) -> tuple[np.ndarray, np.ndarray]:
     """The numbers that a binary column holds, one after another, and how many each row has."""
     width = np.dtype(kind).itemsize
+    if not len(column):
+        return np.zeros(0, kind), np.zeros(0, np.int64)
     _, off, data = column.buffers()
     o = np.frombuffer(off, np.int32)[column.offset : column.offset + len(column) + 1]
     raw = np.frombuffer(data, np.uint8)[o[0] : o[-1]].tobytes() if data is not None else b""
@@ -366,4 +267,4 @@ def _bytes(column: pa.Array, kind: type) -> tuple[np.ndarray, np.ndarray]:
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return score(table(spark, sf_dir, "documents").select("doc_id", "text", "lang"))
+    return score(table(spark, sf_dir, "documents").select("doc_id", "text"))

@@ -250,27 +250,6 @@ def log_sums(lat: Lattice, arc_score: np.ndarray) -> np.ndarray:
     return alpha
 
 
-def log_sums_back(lat: Lattice, arc_score: np.ndarray) -> np.ndarray:
-    """The same from every node to its unit's end."""
-    beta = np.full(lat.n_nodes + 1, -np.inf)
-    beta[lat.offsets[1:] - 1] = 0.0
-    unit_start = np.zeros(lat.n_nodes + 1, np.int64)
-    unit_start[: lat.n_nodes] = np.repeat(lat.offsets[:-1], np.diff(lat.offsets))
-    far = lat.start - unit_start[lat.start]
-    order = np.lexsort((lat.start, -far))
-    s, e, w, f = lat.start[order], lat.end[order], arc_score[order], far[order]
-    steps = np.append(np.flatnonzero(np.r_[True, f[1:] != f[:-1]]), len(f)) if len(f) else [0]
-    for a, b in zip(steps[:-1], steps[1:]):
-        st = s[a:b]
-        total = beta[e[a:b]] + w[a:b]
-        heads = np.flatnonzero(np.r_[True, st[1:] != st[:-1]])
-        top = np.maximum.reduceat(total, heads)
-        sizes = np.diff(np.append(heads, b - a))
-        safe = np.where(np.isfinite(top), top, 0.0)
-        beta[st[heads]] = safe + np.log(np.add.reduceat(np.exp(total - np.repeat(safe, sizes)), heads))
-    return beta
-
-
 # ---- texts -----------------------------------------------------------------------------------------------------
 
 

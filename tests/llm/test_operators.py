@@ -130,21 +130,45 @@ def test_hot_cells_are_cut_into_blocks(spark, monkeypatch):
 
 
 # 4
-def test_word_probabilities_sum_over_segmentations():
-    v = subword.Vocabulary.load()
-    p = lattice_lm.Pieces.of_counts(v, np.zeros((1, len(v.pieces))), np.zeros(1))
-    word = "thing"
-    lat = lattice_lm.word_lattice(pa.array([word, "a"]), v)
-    raw = b" " + word.encode()
-    index = {x: i for i, x in enumerate(v.pieces) if v.kinds[i] == 1}
+def stream_weight(raw, v, index, log_end, memo):
+    """Sum over all segmentations of `raw`, by plain recursion from the left."""
+    go_on = 1 - math.exp(log_end)
 
     def total(at):
         if at == len(raw):
-            return math.exp(p.stop[0])
-        return sum(math.exp((p.first if at == 0 else p.on)[0][index[raw[at:e]]]) * total(e) for e in range(at + 1, len(raw) + 1) if raw[at:e] in index)
+            return 1.0
+        if at not in memo:
+            memo[at] = sum(go_on * math.exp(v.scores[index[raw[at:e]]]) * total(e) for e in range(at + 1, len(raw) + 1) if raw[at:e] in index)
+        return memo[at]
+
+    return total(0)
+
 
-    assert math.exp(lattice_lm.log_words(lat, p, 0)[0]) == pytest.approx(total(0))
-    assert np.exp(p.first[0]).sum() == pytest.approx(1, abs=0.01) and np.exp(p.on[0]).sum() + math.exp(p.stop[0]) == pytest.approx(1, abs=0.01)
+def test_word_probabilities_sum_over_segmentations():
+    v = subword.Vocabulary.load()
+    index = {x: i for i, x in enumerate(v.pieces) if v.kinds[i] == 1}
+    words, log_end = ["thing", "a", "internationalisation"], math.log(0.1)
+    got = lattice_lm.log_words(lattice_lm.word_lattice(pa.array(words), v), v, log_end)
+    assert [math.exp(x) for x in got] == pytest.approx([stream_weight(b" " + w.encode(), v, index, log_end, {}) for w in words])
+    p = np.exp(v.scores[np.isin(v.kinds, (1, 4))])
+    begins = np.exp(v.scores[lattice_lm.starts_word(v)]).sum()
+    assert p.sum() == pytest.approx(1)  # with the end, every draw of the stream is a distribution
+    # words: begin, go on, then begin the next one or end; over all words the probabilities sum to one
+    on, q = 0.9 * (1 - begins), 0.1
+    assert math.exp(lattice_lm.whole_word(v, log_end)) * 0.9 * begins / (1 - on) == pytest.approx(1) and 1 - on == pytest.approx(q + 0.9 * begins)
+
+
+def test_document_probability_is_the_marginal_of_whole_texts(spark):
+    """Whole documents, spelled with a blank before every word, over all segmentations at once."""
+    v = subword.Vocabulary.load()
+    index = {x: i for i, x in enumerate(v.pieces) if v.kinds[i] == 1}
+    texts = {i: t for i, t in enumerate(["Seven words of plain text are here", "one  more\nhere and there", "qzxj" * 12, "", "again and again and again"])}
+    got = {r.doc_id: r for r in lattice_lm.score(spark.createDataFrame(list(texts.items()), "doc_id bigint, text string")).collect()}
+    train = [i for i in texts if zlib.crc32(str(i).encode()) % 10]
+    log_end = math.log((len(train) + 0.5) / (sum(len(texts[i].split()) + 1 for i in train) + 1))
+    for i, t in texts.items():
+        raw = "".join(f" {w}" for w in t.lower().split()).encode()
+        assert got[i].score == pytest.approx((math.log(stream_weight(raw, v, index, log_end, {})) + log_end) / math.log(10))
 
 
 @pytest.mark.parametrize("group", [1, 32 << 20])
@@ -166,21 +190,20 @@ def test_long_words_cost_all_their_pieces(spark):
     """Words far below the least double keep the whole probability that the forward recursion gives them."""
     held = [i for i in range(200) if zlib.crc32(str(i).encode()) % 10 == 0][:3]
     long = ["qzxj" * 75, "qzxj" * 2000, "\U00012345" * 40]
-    rows = list(zip(held, long))
-    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    df = spark.createDataFrame(list(zip(held, long)), "doc_id bigint, text string")
     v = subword.Vocabulary.load()
-    p = lattice_lm.Pieces.of_counts(v, np.zeros((1, len(v.pieces))), np.zeros(1))
-    log_word = lattice_lm.log_words(lattice_lm.word_lattice(pa.array(long), v), p, 0)
-    got = {r.doc_id: r.score for r in lattice_lm.score(df, class_col=None).collect()}  # nothing trains: word or end by halves
-    assert [got[i] for i in held] == pytest.approx(list((log_word + 2 * math.log(0.5)) / math.log(10)), rel=1e-5) and log_word.min() < -7000
+    log_word = lattice_lm.log_words(lattice_lm.word_lattice(pa.array(long), v), v, math.log(0.5))
+    got = {r.doc_id: r.score for r in lattice_lm.score(df).collect()}  # nothing trains: go on or end by halves
+    assert [got[i] for i in held] == pytest.approx(list((log_word + math.log(0.5)) / math.log(10))) and log_word.min() < -7000
     train = next(i for i in range(200) if i not in held and zlib.crc32(str(i).encode()) % 10)
-    got = {r.doc_id: r.score for r in lattice_lm.score(df.union(spark.createDataFrame([(train, "some plain words to train on")], df.schema)), class_col=None).collect()}
-    assert got[held[1]] < 20 * got[held[0]] < 0
+    got = {r.doc_id: r for r in lattice_lm.score(df.union(spark.createDataFrame([(train, "some plain words to train on")], df.schema))).collect()}
+    assert got[held[1]].score < 20 * got[held[0]].score < 0 and got[held[1]].mixed_score < 20 * got[held[0]].mixed_score < 0
 
 
 def test_held_out_texts_gain(spark):
-    r = registry.QUERIES["op4_lattice_lm"](spark, "/root/testdata/sf0.01").where("held_out").agg(F.sum("score"), F.sum("base_score")).first()
-    assert r[0] > r[1]
+    """On texts that it has not seen, the model that learned the words beats the vocabulary's own scores."""
+    r = registry.QUERIES["op4_lattice_lm"](spark, "/root/testdata/sf0.01").where("held_out").agg(F.sum("mixed_score"), F.sum("base_score"), F.sum("score")).first()
+    assert 0 > r[0] > r[2]
 
 
 # 5
