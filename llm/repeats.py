@@ -151,7 +151,11 @@ def _name_windows(texts: DataFrame, unit: str, length: int) -> DataFrame:
 
 
 def _judge(named: DataFrame, mode: str) -> DataFrame:
-    """Compares the windows of each (anchor, part): spans of windows and the bound below which a document's copy stays."""
+    """Compares the windows of each (anchor, part): spans of windows that occur again.
+
+    mode "earlier" (`occurs` holds the largest document of a content): the spans name each recurring window once, in a
+    content of the first document that has it, which is its bound.
+    """
     parts = int(named.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     rows = named.repartition(parts, "anchor", "part").sortWithinPartitions("anchor", "part")
 
@@ -171,7 +175,9 @@ def _judge(named: DataFrame, mode: str) -> DataFrame:
         else:
             least = np.full(m, NO_ID, np.int64)
             np.minimum.at(least, inverse, t["least"].to_numpy()[owner])
-            bound = least[inverse]
+            most = np.zeros(m, np.int64)
+            np.maximum.at(most, inverse, t["occurs"].to_numpy()[owner])
+            bound = np.where((most > least)[inverse] & (least[inverse] == t["least"].to_numpy()[owner]), least[inverse], np.int64(NO_ID))
         if len(owner):
             heads = np.flatnonzero(np.r_[True, (owner[1:] != owner[:-1]) | (bound[1:] != bound[:-1]) | (at[1:] != at[:-1] + 1)])
         else:
@@ -205,40 +211,57 @@ def _judge(named: DataFrame, mode: str) -> DataFrame:
     return map_arrow(rows, run, "content bigint, at int, n int, bound bigint")
 
 
-def repeated_spans(rows: DataFrame, unit: str, length: int, gram: int, mode: str) -> DataFrame:
-    """key, doc, text, spans of `keyed` rows; spans: array of (p, n, bound), n repeated windows from window p on.
+def shuffle_parts(df: DataFrame) -> int:
+    return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+
 
-    mode "anywhere": windows that occur twice or more in all, the same text included; bound is the least number.
-    mode "earlier": windows that start in several documents; bound is the smallest id, and only documents with a
-    larger id lose them.  Texts without spans have null.
+def recurring_runs(rows: DataFrame, unit: str, length: int, gram: int, mode: str) -> DataFrame:
+    """key, content, at, anchor, occurs, least, contents, low of the runs of `keyed` rows whose anchor recurs.
+
+    mode "anywhere": the anchor occurs twice or more in all.  mode "earlier": it occurs in several documents; `occurs`
+    is then the largest document of the content, `least` its smallest, `low` the smallest of the anchor.
     """
-    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     facts = [F.sum("occurs").alias("occurs")] if mode == "anywhere" else [F.min("least").alias("least"), F.max("most").alias("most")]
     counted = count_runs(rows, unit, length, gram).select("anchor", "content", *(["occurs"] if mode == "anywhere" else ["least", "most"]))
     # dealt by anchor, so that neither the sums by content nor those by anchor need another exchange
-    contents = counted.repartition(parts, "anchor").groupBy("anchor", "content").agg(*facts)
+    contents = counted.repartition(shuffle_parts(rows), "anchor").groupBy("anchor", "content").agg(*facts)
     anchor = Window.partitionBy("anchor")
-    again = F.sum("occurs").over(anchor) > 1 if mode == "anywhere" else F.min("least").over(anchor) < F.max("most").over(anchor)
-    contents = contents.withColumn("contents", F.count("*").over(anchor)).withColumn("again", again).where("again")
     if mode == "anywhere":
-        contents = contents.withColumn("least", F.lit(EVERYWHERE))
+        contents = contents.withColumn("least", F.lit(EVERYWHERE)).withColumn("low", F.lit(EVERYWHERE))
+        again = F.sum("occurs").over(anchor) > 1
     else:
-        contents = contents.withColumn("occurs", F.lit(0).cast("bigint"))
-    contents = keep(contents.select("anchor", "content", "occurs", "least", "contents"), "contents")
-    hits = keep(place_runs(rows, unit, length, gram).join(contents, "content"), "hits")
-    place = [F.shiftright("at", 32).cast("int").alias("p"), F.col("at").bitwiseAND(0xFFFFFFFF).cast("int").alias("n")]
-    alone = hits.where("contents = 1").select("key", *place, F.col("least").alias("bound"))
-    several = hits.where("contents > 1")
+        contents = contents.withColumn("low", F.min("least").over(anchor)).withColumnRenamed("most", "occurs")
+        again = F.col("low") < F.max("occurs").over(anchor)
+    contents = contents.withColumn("contents", F.count("*").over(anchor)).withColumn("again", again).where("again")
+    contents = keep(contents.select("anchor", "content", "occurs", "least", "contents", "low"), "contents")
+    return keep(place_runs(rows, unit, length, gram).join(contents, "content"), "hits")
+
+
+def place() -> list:
+    """First window and number of windows of a run's `at`."""
+    return [F.shiftright("at", 32).cast("int").alias("p"), F.col("at").bitwiseAND(0xFFFFFFFF).cast("int").alias("n")]
+
+
+def window_verdicts(dealt: DataFrame, hits: DataFrame, unit: str, length: int, mode: str) -> DataFrame:
+    """content, at, n, bound (see `_judge`) for the contents of anchors that have several."""
     firsts = [F.first(c).alias(c) for c in ("key", "at", "anchor", "occurs", "least", "contents")]
     part = F.ceil(F.col("contents") / PART).cast("int").alias("parts")
-    wanted = several.groupBy("content").agg(*firsts).groupBy("key").agg(F.collect_list(F.struct("anchor", "content", "occurs", "least", *place, part)).alias("wanted"))
-    dealt = rows.repartition(parts, "key")
+    one = hits.where("contents > 1").groupBy("content").agg(*firsts)
+    wanted = one.groupBy("key").agg(F.collect_list(F.struct("anchor", "content", "occurs", "least", *place(), part)).alias("wanted"))
     # rows that share a key name the same windows again, which changes neither a minimum nor whether a count is 2 or more
-    named = _name_windows(dealt.join(wanted.hint("shuffle_hash"), "key"), unit, length)
-    verdicts = _judge(named, mode)
-    p = F.shiftright("at", 32).cast("int")
-    judged = several.select("key", "content", p.alias("from")).join(verdicts, "content").select("key", (F.col("from") + F.col("at")).alias("p"), "n", "bound")
-    spans = alone.unionByName(judged).groupBy("key").agg(F.collect_list(F.struct("p", "n", "bound")).alias("spans"))
+    return _judge(_name_windows(dealt.join(wanted.hint("shuffle_hash"), "key"), unit, length), mode)
+
+
+def repeated_spans(rows: DataFrame, unit: str, length: int, gram: int) -> DataFrame:
+    """key, doc, text, spans of `keyed` rows; spans: array of (p, n), n windows from window p on that occur twice or
+    more in all, the same text included.  Texts without spans have null."""
+    hits = recurring_runs(rows, unit, length, gram, "anywhere")
+    dealt = rows.repartition(shuffle_parts(rows), "key")
+    verdicts = window_verdicts(dealt, hits, unit, length, "anywhere")
+    alone = hits.where("contents = 1").select("key", *place())
+    start = F.shiftright("at", 32).cast("int")
+    judged = hits.where("contents > 1").select("key", "content", start.alias("from")).join(verdicts, "content").select("key", (F.col("from") + F.col("at")).alias("p"), "n")
+    spans = alone.unionByName(judged).groupBy("key").agg(F.collect_list(F.struct("p", "n")).alias("spans"))
     return dealt.join(spans.hint("shuffle_hash"), "key", "left")
 
 

@@ -22,7 +22,7 @@ def mark(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col
     bytes with the least hash, runs are compared by hashes of their contents, and only where runs of one anchor
     differ is each window named, by one rolling hash of its `length` bytes.
     """
-    return repeated_spans(keyed(docs, id_col, text_col), "byte", length, length // 2, "anywhere")
+    return repeated_spans(keyed(docs, id_col, text_col), "byte", length, length // 2)
 
 
 def double_prefixes(positions: DataFrame, length: int) -> DataFrame:

@@ -335,18 +335,40 @@ def test_plain_doubling_agrees(spark):
     assert got == {(k, p): c[b[p : p + 3]] for k, b in texts.items() for p in range(len(b) - 2)}
 
 
-@pytest.mark.parametrize("part", [20_000, 1])
-def test_phrases(docs, empty, monkeypatch, part):
+@pytest.mark.parametrize("part,places,stretches,words", [(20_000, 16, 50_000, 200_000), (1, 0, 2, 60)])
+def test_phrases(docs, empty, monkeypatch, part, places, stretches, words):
+    """Also with anchors cut into parts, whole windows for blocks, several tasks a shard and many shards."""
     monkeypatch.setattr(repeats, "PART", part)
+    monkeypatch.setattr(phrases, "PLACES", places)
+    monkeypatch.setattr(phrases, "STRETCHES", stretches)
+    monkeypatch.setattr(phrases, "SHARD_WORDS", words)
     texts = [(i, (t or "").encode().split()) for i, t, *_ in docs[1]]
     gone = brute(texts, 50, True)
     want = Counter((repeats.NO_ID if i is None else i, len(w), sum(g), b" ".join(x for x, y in zip(w, g) if not y)) for (i, w), g in zip(texts, gone))
-    got = phrases.remove(phrases.confirm(docs[0])).collect()
+    got = phrases.remove(phrases.located(docs[0])).collect()
     assert Counter((r.doc, r.n_words, r.n_removed, r.kept.encode()) for r in got) == want
     out = phrases.drop_repeats(docs[0])
     assert out.columns == docs[0].columns and out.count() == len(docs[1]) and phrases.drop_repeats(empty).count() == 0
 
 
+def test_automata_alone_locate():
+    """Passages found whole, in part and shifted; words that only look alike in their low halves don't count."""
+    rng = np.random.default_rng(7)
+    words = rng.integers(0, 2**63, 200, dtype=np.uint64)
+    other = rng.integers(0, 2**63, 200, dtype=np.uint64)
+    false = words.copy()
+    false[:] += np.uint64(1) << np.uint64(40)
+    p = phrases.Phrases([(5, words[20:130].tobytes())], 50)
+    assert p.find(words.tobytes(), 6) == [(20, 130)] and p.find(words.tobytes(), 5) == []
+    assert p.find(np.concatenate([other, words[60:110], other]).tobytes(), 9) == [(200, 250)]
+    assert p.find(np.concatenate([other, words[60:109], other]).tobytes(), 9) == [] == p.find(false.tobytes(), 9)
+
+
+def test_without_automata_nothing_goes(spark, docs, monkeypatch):
+    monkeypatch.setattr(phrases, "locate", lambda dealt, length: dealt.select("key", "p", F.lit(0).cast("bigint").alias("n")).where("false"))
+    assert phrases.remove(phrases.located(docs[0])).agg(F.sum("n_removed")).first()[0] == 0
+
+
 # 9
 def test_packages(spark, tmp_path, monkeypatch):
     import zipfile
