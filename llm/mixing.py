@@ -24,7 +24,7 @@ def source_targets(sizes: DataFrame, max_repeats: float = MAX_REPEATS, cycle: in
     Sources in code-point order, null last, weigh 1..cycle repeating.  The total size is shared by weight;
     no target passes `max_repeats` times its source's size and what is cut is shared again by weight.  Sources
     sorted by cap / weight are capped from the front, so the final share per weight follows from running sums.
-    One row per source enters the unpartitioned windows; documents never do.
+    One row per source enters the unpartitioned windows, documents never do: a million sources are some 50 MB there.
     """
     n = F.row_number().over(Window.orderBy(F.col("source").isNull(), F.col("source").cast("binary")))
     w = sizes.withColumn("weight", (F.lit(1) + (n - 1) % cycle).cast("double"))
@@ -47,40 +47,32 @@ def source_targets(sizes: DataFrame, max_repeats: float = MAX_REPEATS, cycle: in
 
 
 def plan_mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: str = SEED) -> DataFrame:
-    """Adds `_size`, `_source_size`, `_target`, `_rate` and `_copies` to every document; nothing is repeated yet.
+    """`row` (all columns of `docs` as a struct), size, source_size, target, rate and copies; nothing is repeated yet.
 
     Size is the number of words (null text: 0).  A document is taken floor(rate) times, and once more when the
     hash of its id falls below the fraction of the rate.  Null ids hash as an empty string, repeated rows are
-    separate documents that share their draw, an empty table gives an empty result, other columns stay as they are.
+    separate documents that share their draw, an empty table gives an empty result, other columns may have any names.
     """
-    size = F.coalesce(F.regexp_count(F.col(text_col), F.lit(WORD)), F.lit(0)).cast("bigint")
-    sized = docs.withColumn("_size", size)
-    per_source = docs.select(F.col(source_col).alias("source"), size.alias("_size")).groupBy("source").agg(F.sum("_size").alias("source_size"))
-    targets = source_targets(per_source).select(
-        F.col("source").alias("_source"), F.col("source_size").alias("_source_size"), F.col("target").alias("_target"), F.col("rate").alias("_rate")
-    )
-    whole = F.floor("_rate")
-    draw = unit_hash(F.coalesce(F.col(id_col).cast("string"), F.lit("")), seed=seed)
-    copies = whole + F.when(draw < F.col("_rate") - whole, 1).otherwise(0)
-    joined = sized.join(targets, sized[source_col].eqNullSafe(F.col("_source")), "left")
-    return joined.withColumn("_copies", copies.cast("int")).drop("_source")
+    size = F.coalesce(F.regexp_count(F.col(f"`{text_col}`").cast("string"), F.lit(WORD)), F.lit(0)).cast("bigint").alias("size")
+    source = F.col(f"`{source_col}`").cast("string").alias("source")
+    per_source = docs.select(source, size).groupBy("source").agg(F.sum("size").alias("source_size"))
+    targets = source_targets(per_source).select(F.col("source").alias("of"), "source_size", "target", "rate")
+    sized = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(f"`{id_col}`").cast("string").alias("id"), source, size)
+    whole = F.floor("rate")
+    draw = unit_hash(F.coalesce("id", F.lit("")), seed=seed)
+    copies = (whole + F.when(draw < F.col("rate") - whole, 1).otherwise(0)).cast("int").alias("copies")
+    return sized.join(targets, F.col("source").eqNullSafe(F.col("of")), "left").select("row", "size", "source_size", "target", "rate", copies)
 
 
 def mix(docs: DataFrame, **names: str) -> DataFrame:
-    """The mixed corpus: the columns of `docs`, each row repeated `_copies` times (0 drops it)."""
-    planned = plan_mix(docs, **names)
-    return planned.where("_copies > 0").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*[planned[c] for c in docs.columns])
+    """The mixed corpus: the columns of `docs`, each row repeated as often as it is taken (0 drops it)."""
+    taken = plan_mix(docs, **names).where("copies > 0").select("row", F.explode(F.sequence(F.lit(1), "copies")).alias("copy"))
+    return taken.select(*[F.col("row")[c].alias(c) for c in docs.columns])
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     p = plan_mix(table(spark, sf_dir, "documents").select("doc_id", "text", "source"))
-    return p.select(
-        "doc_id",
-        F.col("_size").alias("size"),
-        F.col("_source_size").alias("source_size"),
-        F.col("_target").alias("target"),
-        (F.col("_size") * F.col("_copies")).alias("taken"),
-    )
+    return p.select(F.col("row")["doc_id"].alias("doc_id"), "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"))
 
 
 SQL = rf"""

@@ -145,6 +145,8 @@ class Linker:
         self.size = np.array([len(s) for s in sets])
         self.points = np.stack([np.bincount((s % np.uint64(GROUPS)).astype(np.int64), minlength=GROUPS) for s in sets])
         _, self.part = np.unique(part, return_inverse=True)
+        order = np.argsort(self.part, kind="stable")
+        self.members = np.split(order, np.flatnonzero(np.diff(self.part[order])) + 1)
         if (side < 0).all():
             root = self.node(np.arange(len(sets)))
             self.join(root, root)
@@ -200,7 +202,14 @@ class Linker:
             both = len(np.intersect1d(self.sets[x], self.sets[y], assume_unique=True))
             if both and self.den * both >= self.num * (self.size[x] + self.size[y] - both):
                 self.edges.append((x, y))
-                self.part[self.part == self.part[y]] = self.part[x]
+                self.unite(self.part[x], self.part[y])
+
+    def unite(self, x: int, y: int) -> None:
+        """The smaller part takes the larger one's label, so a text changes its label a logarithm of times."""
+        if len(self.members[x]) < len(self.members[y]):
+            x, y = y, x
+        self.part[self.members[y]] = x
+        self.members[x], self.members[y] = np.concatenate([self.members[x], self.members[y]]), self.members[y][:0]
 
 
 # ---- operators -------------------------------------------------------------------------------------------------
@@ -355,9 +364,14 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wor
 
 
 def first_of_each(docs: DataFrame, **options) -> DataFrame:
-    """The rows of `docs` that are the smallest id of their class; all columns and repeated ids stay as they are."""
-    found = classes(docs, **options).where("doc_id is not null and doc_id <> component_id").select(F.col("doc_id").alias("_later")).distinct()
-    return docs.join(found, F.col(options.get("id_col", "doc_id")) == F.col("_later"), "left_anti")
+    """The rows of `docs` that are the smallest id of their class; all columns and repeated ids stay as they are.
+
+    Null ids, null and empty texts link with nothing and stay; other columns may have any names.
+    """
+    columns, id_col = docs.columns, options.get("id_col", "doc_id")
+    later = classes(docs, **options).where("doc_id is not null and doc_id <> component_id").select(F.col("doc_id").alias("id")).distinct()
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("row"), F.col(f"`{id_col}`").cast("bigint").alias("id"))
+    return rows.join(later, "id", "left_anti").select(*[F.col("row")[c].alias(c) for c in columns])
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -7,7 +7,6 @@ costs (`ablation`) are bitwise aggregations over the ledger and never read a tex
 
 from __future__ import annotations
 
-import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -17,7 +16,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import map_arrow, table
+from .common import keep, map_arrow, table
 
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_upper", "n_letters", "top_word", "n_pipes", "n_exclaims")
 SYMBOLS = "#*$%&|<>"
@@ -93,9 +92,9 @@ def measure(text: str | None) -> tuple[int, ...]:
 
 
 def measured(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """`docs` without its text, with one LONG column `_q_<measure>` each.  All other columns pass through untouched."""
-    passed = [c for c in docs.columns if c != text_col]
-    slim = docs.select(F.struct(*[F.col(f"`{c}`") for c in passed]).alias("row"), F.col(f"`{text_col}`").cast("string").alias("text"))
+    """`row` (all columns of `docs` as a struct) and one LONG column per measure, so that names cannot clash."""
+    every = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
+    slim = docs.select(every, F.col(f"`{text_col}`").cast("string").alias("text"))
     schema = T.StructType([slim.schema["row"], *[T.StructField(m, T.LongType()) for m in MEASURES]])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -104,24 +103,16 @@ def measured(docs: DataFrame, text_col: str = "text") -> DataFrame:
             cols = [pa.array(c, pa.int64()) for c in zip(*rows)] or [pa.array([], pa.int64())] * len(MEASURES)
             yield pa.RecordBatch.from_arrays([b.column("row"), *cols], ["row", *MEASURES])
 
-    out = map_arrow(slim, run, schema)
-    return out.select("row.*", *[F.col(m).alias(f"_q_{m}") for m in MEASURES])
+    return map_arrow(slim, run, schema)
 
 
-def failure_bits(prefix: str = "_q_") -> Column:
+def failure_bits() -> Column:
     bits = F.lit(0)
     for r in RULES:
-        text = r.failed
-        for m in sorted(MEASURES, key=len, reverse=True):
-            text = _named(text, m, prefix)
-        bits = bits.bitwiseOR(F.when(F.expr(text), F.lit(1 << r.bit)).otherwise(F.lit(0)))
+        bits = bits.bitwiseOR(F.when(F.expr(r.failed), F.lit(1 << r.bit)).otherwise(F.lit(0)))
     return bits.cast("bigint")
 
 
-def _named(text: str, measure_name: str, prefix: str) -> str:
-    return re.sub(rf"(?<![\w`]){measure_name}(?!\w)", f"`{prefix}{measure_name}`", text)
-
-
 def ledger(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: its id, every measurement and `failed_bits`.
 
@@ -129,7 +120,7 @@ def ledger(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
     empty table gives an empty ledger; no other column of `docs` is read.
     """
     m = measured(docs.select(F.col(f"`{id_col}`"), F.col(f"`{text_col}`")), text_col)
-    return m.select(F.col(f"`{id_col}`"), *[F.col(f"_q_{x}").alias(x) for x in MEASURES], failure_bits().alias("failed_bits"))
+    return m.select(F.col("row")[id_col].alias(id_col), *MEASURES, failure_bits().alias("failed_bits"))
 
 
 def verdict(policy: str = CURRENT, bits: str = "failed_bits") -> Column:
@@ -154,23 +145,34 @@ def ablation(rows: DataFrame, policy: str = CURRENT, bits: str = "failed_bits")
 
 
 def keep_good(docs: DataFrame, policy: str = CURRENT, text_col: str = "text") -> DataFrame:
-    """The rows of `docs`, all columns, whose text passes the policy."""
-    columns = docs.columns
-    carried = docs.withColumn("_q_text", F.col(f"`{text_col}`"))
-    m = measured(carried, text_col="_q_text")
+    """The rows of `docs`, all columns, whose text passes the policy.
+
+    Null and empty texts fail; each of several equal rows is judged alike; other columns may have any names.
+    """
     bits = failure_bits().bitwiseAND(F.lit(POLICIES[policy].mask))
-    return m.where(bits == 0).select(*[F.col(f"`{c}`") for c in columns])
+    return measured(docs, text_col).where(bits == 0).select(*[F.col("row")[c].alias(c) for c in docs.columns])
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = ledger(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    rows = stored_ledger(spark, sf_dir)
     base = F.col("failed_bits").bitwiseAND(F.lit(BASE)) != 0
     names = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
     return rows.select("doc_id", *names, base.alias("base_failed"), (~base & verdict()).alias("kept"), "failed_bits")
 
 
+#: Ledgers that this application has stored, by application and input; verdicts and ablations of one input share it.
+_STORED: dict[tuple[str, str], DataFrame] = {}
+
+
+def stored_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
+    at = (spark.sparkContext.applicationId, sf_dir)
+    if at not in _STORED:
+        _STORED[at] = keep(ledger(table(spark, sf_dir, "documents").select("doc_id", "text")), "ledger")
+    return _STORED[at]
+
+
 def ablation_query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ablation(ledger(table(spark, sf_dir, "documents").select("doc_id", "text")))
+    return ablation(stored_ledger(spark, sf_dir))
 
 
 _TESTS = " + ".join(f"case when {r.failed} then {1 << r.bit} else 0 end" for r in RULES)
@@ -194,3 +196,9 @@ b as (select *, ({_TESTS})::bigint as failed_bits from a)
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, (failed_bits & {BASE}) <> 0 as base_failed,
   (failed_bits & {POLICIES[CURRENT].mask | BASE}) = 0 as kept, failed_bits from b
 """
+
+_RULES = ", ".join(f"('{r.name}', {1 << r.bit})" for r in RULES if POLICIES[CURRENT].mask >> r.bit & 1)
+ABLATION_SQL = f"""
+select rule, count(*) filter (hit & b <> 0) as fails, count(*) filter (hit = b) as fails_alone, count(*) filter (hit = 0 or hit = b) as kept_without
+from (select failed_bits & {POLICIES[CURRENT].mask} as hit from ({SQL})), (values {_RULES}) v(rule, b) group by rule
+"""

@@ -18,6 +18,10 @@ SF = "/root/testdata/sf0.001"
 WS = b" \t\n\v\f\r"
 
 
+#: Names that the operators use for columns of their own, and names that need quotes.
+CLASHES = ("size", "n", "key", "row", "id", "copies", "copy", "rate", "target", "of", "kept", "n_words", "failed_bits", "value", "ids2", "spans", "p", "doc", "a.b", "component_id")
+
+
 def edge_docs(spark):
     rng = random.Random(3)
     words = [f"w{i}" for i in range(400)]
@@ -30,7 +34,9 @@ def edge_docs(spark):
         (12, "ünï ▁ 🙂 [INST] <s>", "en", "d"), (12, "ünï ▁ 🙂 [INST] <s>", "en", "d"), (None, base, "en", "b"),
     ]
     df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string")
-    return df.withColumn("size", F.lit("clash")).withColumn("n", F.lit(1)).withColumn("key", F.lit("k")), rows
+    for c in CLASHES:
+        df = df.withColumn(c, F.lit("clash"))
+    return df, rows
 
 
 @pytest.fixture(scope="module")
@@ -44,7 +50,7 @@ def empty(docs):
     return docs[0].where("false")
 
 
-@pytest.mark.parametrize("name", ["op2_quality_rules", "op3_lattice_dedup", "op5_ngram_join", "op6_mix_sources", "op7_chat_format", "op9_warc_zip", "op10_phrase_automata"])
+@pytest.mark.parametrize("name", sorted(registry.ORACLES))
 def test_sql(spark, name):
     c = duckdb.connect()
     for t in ("documents", "embeddings", "pages", "conversations"):
@@ -277,11 +283,27 @@ def test_group_names_meet_at_low_thresholds(num):
 def test_mixture(spark, docs, empty):
     p = mixing.plan_mix(docs[0]).collect()
     for r in p:
-        assert r._size == len((r.text or "").encode().split()) and r._copies <= 3 and r._rate <= 3
-    targets = {r.source: (r._target, r._source_size) for r in p}
+        assert r.size == len((r.row.text or "").encode().split()) and r.copies <= 3 and r.rate <= 3
+    targets = {r.row.source: (r.target, r.source_size) for r in p}
     assert sum(t for t, _ in targets.values()) == pytest.approx(sum(s for _, s in targets.values()))
     out = mixing.mix(docs[0])
-    assert out.columns == docs[0].columns and out.count() == sum(r._copies for r in p) and mixing.mix(empty).count() == 0
+    assert out.columns == docs[0].columns and out.count() == sum(r.copies for r in p) and mixing.mix(empty).count() == 0
+
+
+def test_mixture_comes_near_its_targets(spark):
+    """Taken words are within a tenth of the target for every source of a thousand documents of one size."""
+    rows = [(i, "w " * 20, "abc"[i % 3]) for i in range(6000)]
+    per = mixing.plan_mix(spark.createDataFrame(rows, "doc_id bigint, text string, source string"))
+    per = per.groupBy("row.source").agg(F.sum(F.col("size") * F.col("copies")).alias("taken"), F.first("target").alias("target"))
+    assert all(abs(r.taken / r.target - 1) < 0.1 for r in per.collect())
+
+
+def test_names_of_own_columns_do_not_clash(docs):
+    """Every stage keeps columns called like its own, with their values."""
+    for stage in (lambda d: quality.keep_good(d, "base"), mixing.mix, phrases.drop_repeats, ngramjoin.first_of_each, subword.encode):
+        out = stage(docs[0])
+        got = out.select(*[F.col(f"`{c}`") for c in CLASHES]).distinct().collect()
+        assert [tuple(r) for r in got] == [("clash",) * len(CLASHES)] and out.columns[: len(docs[0].columns)] == docs[0].columns
 
 
 # 7
@@ -327,12 +349,15 @@ def test_suffixes(docs, empty):
     assert suffix.cut(suffix.mark(empty)).count() == 0
 
 
-def test_plain_doubling_agrees(spark):
-    texts = {1: b"abracadabra", 2: b"xabracad", 3: b"zzzz"}
-    pos = spark.createDataFrame([(k, p, c) for k, b in texts.items() for p, c in enumerate(b)], "key bigint, p int, rank int")
-    got = {(r.key, r.p): r.n for r in suffix.double_prefixes(pos, 3).collect()}
-    c = Counter(b[p : p + 3] for b in texts.values() for p in range(len(b) - 2))
-    assert got == {(k, p): c[b[p : p + 3]] for k, b in texts.items() for p in range(len(b) - 2)}
+@pytest.mark.parametrize("length", [11, 200])
+def test_plain_doubling_agrees(docs, empty, length):
+    df = docs[0].withColumn("text", F.col("text") if length == 200 else F.expr("substr(text, 1, 40)"))
+    texts = [(i, (t or "").encode() if length == 200 else (t or "")[:40].encode()) for i, t, *_ in docs[1]]
+    gone = brute(texts, length, False)
+    want = Counter((repeats.NO_ID if i is None else i, len(b), sum(g), bytes(x for x, y in zip(b, g) if not y)) for (i, b), g in zip(texts, gone))
+    for found in (suffix.double_prefixes(df, length), suffix.mark(df, length)):
+        assert Counter((r.doc, r.n_bytes, r.n_removed, bytes(r.kept)) for r in suffix.cut(found, length).collect()) == want
+    assert suffix.cut(suffix.double_prefixes(empty, length), length).count() == 0
 
 
 @pytest.mark.parametrize("part,places,stretches,words", [(20_000, 16, 50_000, 200_000), (1, 0, 2, 60)])
