@@ -39,7 +39,9 @@ def double_prefixes(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id
     """
     # rows that repeat id and text are rows of their own here
     rows = keep(keyed(docs, id_col, text_col).withColumn("key", F.monotonically_increasing_id()), "rows")
-    parts = shuffle_parts(rows)
+    parts, conf = shuffle_parts(rows), docs.sparkSession.conf
+    batch = conf.get("spark.sql.parquet.columnarReaderBatchSize")
+    conf.set("spark.sql.parquet.columnarReaderBatchSize", "64")  # a packed row is as wide as 12 times its text
 
     def first_ranks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -77,6 +79,7 @@ def double_prefixes(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id
         names = keep(again.repartitionByRange(parts, "a", "b").sortWithinPartitions("a", "b").select("a", "b", F.monotonically_increasing_id().alias("rank")), "names")
         packed = keep(found.join(names, ["a", "b"]).groupBy("key").agg(F.collect_list("p").alias("p"), F.collect_list("rank").alias("rank")), "ranks")
         have += step
+    conf.set("spark.sql.parquet.columnarReaderBatchSize", batch)
     spans = packed.select("key", F.transform("p", lambda p: F.struct(p.alias("p"), F.lit(1).alias("n"))).alias("spans"))
     return rows.join(spans, "key", "left")
 
