@@ -107,9 +107,11 @@ def compose(sel: DataFrame, voc: DataFrame) -> DataFrame:
     return sel.join(v, "spec").groupBy("entity_id", "word").agg(F.sum(F.col("p") * F.col("pv")).alias("p"))
 
 
-def popularity_prior(df: DataFrame, key: str) -> DataFrame:
-    """entity_id, p by number of rows plus one."""
-    c = df.groupBy(F.col(key).cast("bigint").alias("entity_id")).agg((F.count("*") + 1).alias("n"))
+def popularity_prior(entities: DataFrame, df: DataFrame, key: str) -> DataFrame:
+    """entity_id, p by number of rows plus one, of every entity, those without rows included."""
+    rows = df.groupBy(F.col(key).cast("bigint").alias("entity_id")).agg(F.count("*").alias("rows"))
+    c = entities.select(F.col("entity_id").cast("bigint").alias("entity_id")).distinct().join(rows, "entity_id", "left")
+    c = c.select("entity_id", (F.coalesce("rows", F.lit(0)) + 1).alias("n"))
     return c.crossJoin(F.broadcast(c.agg(F.sum("n").alias("total")))).select("entity_id", (F.col("n") / F.col("total")).alias("p"))
 
 

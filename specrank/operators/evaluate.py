@@ -15,7 +15,7 @@ def discounted(rank: Column) -> Column:
 
 
 def ndcg(ranked: DataFrame, grades: DataFrame, ks: list[int], gain: str = "exp", by: list[str] | None = None) -> DataFrame:
-    """by, k, ndcg; queries whose judged entities are all graded 0 are left out.
+    """by, k, ndcg; queries whose judged entities are all graded 0 are left out, and a query for which a list is empty counts 0.
 
     ranked: (query_id, entity_id, rank), plus columns in `by` before query_id such as a model's code.
     """
@@ -26,8 +26,11 @@ def ndcg(ranked: DataFrame, grades: DataFrame, ks: list[int], gain: str = "exp",
     best = grades.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("grade"), "entity_id"))).where(F.col("rank") <= max(ks))
     part = gain_of(F.col("grade"), gain) / discounted(F.col("rank"))
     ideal = best.groupBy("query_id").agg(*[F.sum(F.when(F.col("rank") <= k, part).otherwise(0.0)).alias(f"i{k}") for k in ks])
-    x = ideal.where(F.col(f"i{max(ks)}") > 0).join(got, "query_id")
-    rows = F.explode(F.array(*[F.struct(F.lit(k).alias("k"), (F.col(f"d{k}") / F.col(f"i{k}")).alias("ndcg")) for k in ks]))
+    x, lists = ideal.where(F.col(f"i{max(ks)}") > 0), [c for c in by if c != "query_id"]
+    if lists:
+        x = x.crossJoin(ranked.select(*lists).distinct())  # a row per model or cut
+    x = x.join(got, by, "left")
+    rows = F.explode(F.array(*[F.struct(F.lit(k).alias("k"), (F.coalesce(F.col(f"d{k}"), F.lit(0.0)) / F.col(f"i{k}")).alias("ndcg")) for k in ks]))
     return x.select(*by, rows.alias("r")).select(*by, "r.*")
 
 

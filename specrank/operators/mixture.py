@@ -44,9 +44,20 @@ def prior_rows(frame_specs: DataFrame, prior: DataFrame, mu: float) -> DataFrame
     return frame_specs.select("spec", F.substring_index("spec", "=", 1).alias("attribute")).distinct().join(prior, "attribute").select("spec", "word", (F.col("p") * mu).alias("e"))
 
 
-def reestimate(resp: DataFrame, pseudo: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
-    sel = normalised(resp.groupBy("entity_id", "spec").agg(F.sum("e").alias("e")), "entity_id", "e").select("entity_id", "spec", "p")
-    counts = resp.select("spec", "word", "e")
+def expected_counts(resp: DataFrame) -> DataFrame:
+    """entity_id, spec, word, e: sums by (entity, pair), where word is null, and by (pair, word), where entity_id is null.
+
+    Both come from one pass over the responsibilities, whose joins and window are the cost of a round.
+    """
+    return resp.groupingSets([["entity_id", "spec"], ["spec", "word"]], "entity_id", "spec", "word").agg(F.sum("e").alias("e"))
+
+
+def reestimate(counts: DataFrame, pseudo: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """New sel and voc from responsibilities or, cheaper, from their stored `expected_counts`."""
+    if "n" in counts.columns:
+        counts = expected_counts(counts)
+    sel = normalised(counts.where("word is null").select("entity_id", "spec", "e"), "entity_id", "e").select("entity_id", "spec", "p")
+    counts = counts.where("entity_id is null").select("spec", "word", "e")
     if pseudo is not None:
         counts = counts.unionByName(pseudo)
     voc = normalised(counts.groupBy("spec", "word").agg(F.sum("e").alias("e")), "spec", "e").select("spec", "word", "p")
@@ -69,15 +80,15 @@ def fit_mixture(
     tol: float = 1e-5,
     prior: DataFrame | None = None,
     mu: float = 0.0,
+    frame: DataFrame | None = None,
 ) -> tuple[DataFrame, DataFrame, list[dict]]:
     """sel, voc and a trace of rounds.  Every round's parameters are stored in the shared folder, which cuts lineage
-    and lets a lost executor cost one round; the log-likelihood is the only thing that comes to the driver."""
-    frame = store(training_frame(specs, bag, bg), "frame")
+    and lets a lost executor cost one round; the log-likelihood is the only thing that comes to the driver.
+    frame: a stored `training_frame` of the same tables, if there is one already."""
+    frame = store(training_frame(specs, bag, bg), "frame") if frame is None else frame
     pseudo = store(prior_rows(frame.select("spec").distinct(), prior, mu), "pseudo") if prior is not None and mu > 0 else None
-    sel, voc = initial_parameters(frame)
-    if pseudo is not None:
-        voc = reestimate(frame.withColumn("e", F.col("n") / F.count("*").over(Window.partitionBy("entity_id", "word"))), pseudo)[1]
-    sel, voc = store(sel, "sel"), store(voc, "voc")
+    even = frame.withColumn("e", F.col("n") / F.count("*").over(Window.partitionBy("entity_id", "word")))
+    sel, voc = reestimate(store(expected_counts(even), "counts"), pseudo)
     trace, last = [], None
     for i in range(max_iter + 1):
         began = time.time()
@@ -89,8 +100,7 @@ def fit_mixture(
             last = now
         if i == max_iter:
             break
-        resp = responsibilities(frame, sel, voc, lam)
-        sel, voc = (store(x, n) for x, n in zip(reestimate(resp, pseudo), ("sel", "voc")))
+        sel, voc = reestimate(store(expected_counts(responsibilities(frame, sel, voc, lam)), "counts"), pseudo)
     return sel, voc, trace
 
 
@@ -106,6 +116,18 @@ def fit_by_kind(specs: DataFrame, bags: dict[str, DataFrame], bg: DataFrame, wei
     return sel, voc
 
 
-def continue_fit(specs: DataFrame, new_text: DataFrame, bg: DataFrame, sel: DataFrame, voc: DataFrame, lam: float = 0.5) -> tuple[DataFrame, DataFrame]:
-    """One round over new text from stored parameters: what a batch of a log stream triggers."""
-    return reestimate(responsibilities(training_frame(specs, new_text, bg), sel, voc, lam))
+def continue_fit(specs: DataFrame, new_text: DataFrame, bg: DataFrame, sel: DataFrame, voc: DataFrame, lam: float = 0.5, fresh: float = 0.1) -> tuple[DataFrame, DataFrame]:
+    """One round over new text from stored parameters: what a batch of a log stream triggers.
+
+    Entities without stored sel start even, and a share `fresh` of every pair's words starts from the new text, so that
+    new words, pairs and entities are learned.  Entities and pairs that the new text does not touch keep their rows.
+    """
+    frame = training_frame(specs, new_text, bg)
+    sel0, voc0 = initial_parameters(frame)
+    sel1 = sel.unionByName(sel0.join(sel.select("entity_id").distinct(), "entity_id", "left_anti"))
+    both = voc.withColumn("p", F.col("p") * (1 - fresh)).unionByName(voc0.withColumn("p", F.col("p") * fresh))
+    voc1 = normalised(both.groupBy("spec", "word").agg(F.sum("p").alias("w")), "spec", "w").select("spec", "word", "p")
+    got_sel, got_voc = reestimate(responsibilities(frame, sel1, voc1, lam))
+    rest_sel = sel.join(got_sel.select("entity_id").distinct(), "entity_id", "left_anti").select("entity_id", "spec", "p")
+    rest_voc = voc.join(got_voc.select("spec").distinct(), "spec", "left_anti").select("spec", "word", "p")
+    return got_sel.unionByName(rest_sel), got_voc.unionByName(rest_voc)

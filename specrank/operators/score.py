@@ -33,10 +33,11 @@ def likelihood(queries: DataFrame, mix: DataFrame) -> DataFrame:
 
 
 def with_prior(scores: DataFrame, prior: DataFrame | None) -> DataFrame:
-    """Adds log p(e); no prior means all entities alike, which changes no order."""
+    """Adds log p(e); no prior means all entities alike, which changes no order.  An entity without a prior stays, at -inf."""
     if prior is None:
         return scores
-    return scores.join(prior.withColumnRenamed("p", "pe"), "entity_id").withColumn("score", F.col("score") + F.log("pe")).drop("pe")
+    known = scores.join(prior.withColumnRenamed("p", "pe"), "entity_id", "left")
+    return known.withColumn("score", F.col("score") + F.coalesce(F.log("pe"), F.lit(float("-inf")))).drop("pe")
 
 
 def filter_category(scores: DataFrame, queries: DataFrame, entities: DataFrame) -> DataFrame:
@@ -78,11 +79,15 @@ def aspect_scores(aspects: DataFrame, postings: DataFrame, norm: str = "minmax")
     return total.select("query_id", "entity_id", (F.col("s") / F.col("aspects")).alias("score"))
 
 
-def structured_filter(specs: DataFrame, predicates: list[tuple[str, str]]) -> DataFrame:
-    """Entities that have all the pairs asked for."""
-    hit = None
-    for a, v in predicates:
-        c = (F.col("attribute") == a) & (F.col("value") == v)
-        hit = c if hit is None else hit | c
-    met = specs.where(hit).groupBy("entity_id").agg(F.count_distinct("attribute", "value").alias("n"))
-    return met.where(F.col("n") == len(set(predicates))).select("entity_id")
+def structured_filter(specs: DataFrame, predicates: list[tuple]) -> DataFrame:
+    """Entities that meet every predicate: (attribute, value), or (attribute, comparison, number) for values that are numbers."""
+    tests, wanted = [], list(dict.fromkeys(predicates))
+    for a, *rest in wanted:
+        if len(rest) == 1:
+            met = F.col("value") == rest[0]
+        else:
+            number, (how, limit) = F.expr("try_cast(value as double)"), rest
+            met = {"<": number < limit, "<=": number <= limit, ">": number > limit, ">=": number >= limit, "=": number == limit}[how]
+        tests.append(F.max(((F.col("attribute") == a) & met).cast("int")).alias(f"t{len(tests)}"))
+    every = specs.where(F.col("attribute").isin(*[p[0] for p in wanted])).groupBy("entity_id").agg(*tests)
+    return every.where(" and ".join(f"t{i} = 1" for i in range(len(tests)))).select("entity_id")

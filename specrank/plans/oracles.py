@@ -223,10 +223,9 @@ def experiment(name: str, codes: list[str], kind: str, specs: str, lists: dict[s
     for gname, g in (("exp", "pow(2, coalesce(grade, 0)) - 1"), ("lin", "coalesce(grade, 0)::double")):
         d = ", ".join(f"sum(case when rank <= {k} then ({g}) / log2(rank + 1) else 0 end) as d{k}" for k in (5, 10, 20))
         B[f"ndcg_{gname}_{name}"] = (
-            f"select code, query_id, k, case k when 5 then a.d5 / i.d5 when 10 then a.d10 / i.d10 else a.d20 / i.d20 end as ndcg from "
-            f"(select code, query_id, {d} from runs_{name} left join grades_{name} using (query_id, entity_id) group by all) a join "
-            f"(select query_id, {d} from (select *, row_number() over (partition by query_id order by grade desc) as rank from grades_{name}) group by query_id) i using (query_id), (values (5), (10), (20)) v(k) "
-            f"where case when k = 0 then false else i.d20 > 0 end"
+            f"select c.code, i.query_id, k, coalesce(case k when 5 then a.d5 / i.d5 when 10 then a.d10 / i.d10 else a.d20 / i.d20 end, 0) as ndcg from "
+            f"(select query_id, {d} from (select *, row_number() over (partition by query_id order by grade desc) as rank from grades_{name}) group by query_id) i cross join (select distinct code from runs_{name}) c cross join (values (5), (10), (20)) v(k) "
+            f"left join (select code, query_id, {d} from runs_{name} left join grades_{name} using (query_id, entity_id) group by all) a on a.code = c.code and a.query_id = i.query_id where i.d20 > 0"
         )
 
 
@@ -284,6 +283,7 @@ def r6(cols: str, name: str = "p") -> str:
     return f"{cols}, round({name}, 6) as {name}"
 
 
+B["popular"] = "select p_partkey::bigint as entity_id, (coalesce(n, 0) + 1) / (sum(coalesce(n, 0) + 1) over ()) as p from part left join (select l_partkey, count(*) as n from lineitem group by 1) on l_partkey = p_partkey"
 RANKED = "query_id::int as query_id, rank::int as rank, entity_id, round(score, 6) as score"
 _view = "case when event_type = 'view' then event_id end"
 SQL: dict[str, str] = {
@@ -313,7 +313,7 @@ SQL: dict[str, str] = {
     "asof_view": f"select event_id as click_id, view_id from (select *, last_value({_view} ignore nulls) over (partition by user_id order by ts, case when event_type = 'view' then 0 else 1 end, event_id rows between unbounded preceding and current row) as view_id from props where event_type in ('click', 'view')) where event_type = 'click'",
     "clicks_tumbling": "select date_trunc('hour', ts) as start, date_trunc('hour', ts) + interval 1 hour as \"end\", count(*) as n from events where event_type = 'click' group by 1, 2",
     "clicks_sliding": "select s as start, s + interval 1 hour as \"end\", count(*) as n from (select time_bucket(interval 30 minutes, ts) - o * interval 30 minutes as s from events, (values (0), (1)) v(o) where event_type = 'click') group by 1, 2",
-    "prior_popularity": "select l_partkey as entity_id, round((count(*) + 1) / (sum(count(*) + 1) over ()), 6) as p from lineitem group by l_partkey",
+    "prior_popularity": "select entity_id, round(p, 6) as p from popular",
     "background": f"select {r6('word')} from bg_text",
     "sel_even": f"select {r6('entity_id, spec')} from even_full",
     "sel_rare": f"select {r6('entity_id, spec')} from rare_full",
@@ -340,7 +340,7 @@ SQL: dict[str, str] = {
     "em_pair_posterior": "select entity_id, word, spec, round(pair_post, 6) as pair_post from r1_em_text",
     "em_bg_posterior": "select distinct entity_id, word, round(bg_post, 6) as bg_post from (select entity_id, word, any_value(bg_post) as bg_post from r1_em_text group by all)",
     "score_unsmoothed": "select query_id::int as query_id, entity_id, round(sum(qtf * ln(p)), 6) as score from q_full q join mix_rare_full using (word) group by query_id, entity_id having count(*) = (select count(*) from q_full z where z.query_id = q.query_id)",
-    "score_full": f"select query_id::int as query_id, e.entity_id, round(sum(qtf * ln({1 - LAM} * coalesce(m.p, 0) + {LAM} * b.p)), 6) as score from q_full q join bg_full b using (word) cross join (select distinct entity_id from full_) e left join mix_rare_full m on m.entity_id = e.entity_id and m.word = q.word where query_id <= 5 group by all",
+    "score_full": f"select query_id::int as query_id, e.entity_id, round(sum(qtf * ln({1 - LAM} * coalesce(m.p, 0) + {LAM} * b.p)), 6) as score from q_full q join bg_full b using (word) cross join (select distinct entity_id from full_) e left join mix_rare_full m on m.entity_id = e.entity_id and m.word = q.word group by all",
     "index_postings": "select word, entity_id, round(p, 6) as p, round(gain, 6) as gain from post_rare_full",
     "search_topk": f"select {RANKED} from {rank('rare', 'full')}",
     "query_constant": f"select query_id::int as query_id, round(sum(qtf * ln({LAM} * p)), 6) as alpha from q_full join bg_full using (word) group by query_id",
@@ -348,7 +348,7 @@ SQL: dict[str, str] = {
     "rank_ties": "select query_id::int as query_id, entity_id, rank() over (partition by query_id order by round(score, 6) desc)::int as rank, dense_rank() over (partition by query_id order by round(score, 6) desc)::int as dense from rank_rare_full",
     "structured_filter": "select entity_id from full_ where (attribute, value) in (('size', 'giant'), ('price', 'premium')) group by entity_id having count(distinct spec) = 2",
     "mix_scores": "select " + RANKED + " from (" + topk(f"select query_id, entity_id, sum(score) as score from (select query_id, entity_id, {MIX} * score as score from ({gains('rare', 'full')}) union all select query_id, entity_id, {1 - MIX} * score from ({gains('doc', 'full')})) group by all") + ")",
-    "rank_with_prior": "select " + RANKED + " from (" + topk(f"select query_id, entity_id, score + ln(p) as score from ({gains('rare', 'full')}) join (select l_partkey as entity_id, (count(*) + 1) / (sum(count(*) + 1) over ()) as p from lineitem group by l_partkey) using (entity_id)") + ")",
+    "rank_with_prior": "select " + RANKED + " from (" + topk(f"select query_id, entity_id, score + ln(p) as score from ({gains('rare', 'full')}) join popular using (entity_id)") + ")",
     "facets_static": "select attribute, round(p, 6) as p, rank::int as rank from (select *, row_number() over (order by round(p, 9) desc, attribute) as rank from facet_mass) where rank <= 10",
     "facets_bottom": "select attribute, round(p, 6) as p, rank::int as rank from (select *, row_number() over (order by round(p, 9), attribute) as rank from facet_mass) where rank <= 10",
     "facets_query": "select query_id::int as query_id, attribute, round(log_p, 6) as log_p, rank::int as rank from facet_ranks",
@@ -406,6 +406,63 @@ SQL["rank_soft_category"] = "select " + RANKED + " from (" + topk(
 ) + ")"
 SQL["unseen_share"] = "select code, count(*) as n, count(*) filter (entity_id not in (select entity_id from bag_text)) as unseen from runs_text group by code"
 
+# logged queries with their category as one more wanted pair
+B["wanted_ltype"] = "select * from wanted_log union all select distinct query_id, false, 7, category, 'kind', category, 'kind=' || category, category from wanted_log where query_id not in (select query_id from wanted_log where attribute = 'kind')"
+B["q_ltype"] = f"select query_id, word, count(*) as qtf from (select query_id, {words_of('aspect_text')} as word from wanted_ltype) group by all"
+for name, codes, kind in (("ltypespec", LOG_SPEC, "lean"), ("ltypetext", LOG_TEXT, "log")):
+    for c in codes:
+        B["rank_" + re.sub(r"\W", "_", c) + "_" + name] = topk(gains(c, kind, "ltype"))
+    experiment(name, codes, "ltype", "lean", {c: "rank_" + re.sub(r"\W", "_", c) + "_" + name for c in codes})
+SQL["table_log_specs_typed"] = means("ltypespec", "ltype", "5, 10")
+SQL["table_log_text_typed"] = means("ltypetext", "ltype", "5, 10")
+
+
+def significance(name: str, kind: str) -> str:
+    v = f"(select n.*, unnest(case when hard then ['all', 'hard'] else ['all'] end) as subset from ndcg_exp_{name} n join (select distinct query_id, hard from wanted_{kind}) using (query_id))"
+    t = f"select a.code as better, b.code as than, subset, k::int as k, avg(a.ndcg - b.ndcg) as mean_diff, case when stddev_samp(a.ndcg - b.ndcg) > 1e-12 then avg(a.ndcg - b.ndcg) / (stddev_samp(a.ndcg - b.ndcg) / sqrt(count(*))) end as t from {v} a join {v} b using (query_id, k, subset) where a.code <> b.code group by all"
+    return f"select better, than, subset, k, round(mean_diff, 6) as mean_diff, round(t, 6) as t, count(*) filter (t >= 2.0) over (partition by better, than, subset) = 3 as all_cuts from ({t}) where mean_diff > 1e-9"
+
+
+SQL["structured_numeric"] = "select p_partkey::bigint as entity_id from part where p_size >= 20 and p_retailprice < 950 and p_type = (select min(p_type) from part)"
+SQL["significance_specs"] = significance("spec", "full")
+SQL["significance_text"] = significance("text", "text")
+_unseen = "entity_id not in (select entity_id from bag_text)"
+B["runs_unseen"] = f"select code, query_id, entity_id, row_number() over (partition by code, query_id order by rank) as rank from runs_text where {_unseen}"
+B["grades_unseen"] = f"select * from grades_text where {_unseen}"
+_d10 = "sum(case when rank <= 10 then (pow(2, coalesce(grade, 0)) - 1) / log2(rank + 1) else 0 end) as d10"
+SQL["unseen_ndcg"] = (
+    f"select code, count(*) as n, round(avg(coalesce(a.d10, 0) / i.d10), 6) as ndcg from (select query_id, {_d10} from (select *, row_number() over (partition by query_id order by grade desc) as rank from grades_unseen) group by query_id) i "
+    f"cross join (select distinct code from runs_unseen) c left join (select code, query_id, {_d10} from runs_unseen left join grades_unseen using (query_id, entity_id) group by all) a using (code, query_id) where i.d10 > 0 group by code"
+)
+SQL["postings_read"] = "select query_id::int as query_id, count(*) as n, 'rare' as code from q_full join post_rare_full using (word) group by query_id union all select query_id::int, count(*), 'doc' from q_full join post_doc_full using (word) group by query_id"
+_true = "select spec, 'v' || substr(md5(spec || i::varchar), 1, 6) as word, -0.25::double as p from (select distinct spec from lean), range(4) as r(i)"
+SQL["recovery"] = " union all ".join(
+    f"select spec, round(sum(abs(d)) / 2, 6) as distance, '{c}' as code from (select spec, word, sum(p) as d from (select spec, word, p from voc3_{c}_text union all select * from ({_true}) where spec in (select spec from voc3_{c}_text)) group by all) group by spec"
+    for c in ("em", "map")
+)
+
+
+def sweep(code: str, kind: str, name: str) -> str:
+    mix = "mix" + model(code, kind)[4:]
+    hits = (
+        f"select e, query_id, entity_id, sum(qtf * ln(1 + {1 - LAM} * m.p / ({LAM} * b.p))) as score, count(*) as n from q_{kind} join {mix} m using (word) join bg_{kind} b using (word), "
+        f"(values (-1, 0.1::double), (-2, 0.01::double), (-3, 0.001::double), (-4, 0.0001::double), (-5, 0.00001::double), (-6, 0.000001::double)) v(e, cut) where m.p > cut group by all"
+    )
+    got = f"select e, query_id, {_d10} from ({topk(hits, 'e, query_id')}) left join grades_{name} using (query_id, entity_id) group by all"
+    best = f"select query_id, {_d10} from (select *, row_number() over (partition by query_id order by grade desc) as rank from grades_{name}) group by query_id"
+    return (
+        f"select c.e::int as exponent, round(avg(coalesce(a.d10, 0) / i.d10), 6) as ndcg, any_value(c.n)::bigint as postings_read from ({best}) i cross join (select e, sum(n) as n from ({hits}) group by e) c "
+        f"left join ({got}) a on a.e = c.e and a.query_id = i.query_id where i.d10 > 0 group by c.e"
+    )
+
+
+SQL["sigma_sweep_accuracy"] = sweep("rare", "full", "spec")
+SQL["sigma_sweep_text"] = f"select *, 'emprior~rare' as code from ({sweep('emprior~rare', 'text', 'text')}) union all select *, 'doc' from ({sweep('doc', 'text', 'text')})"
+SQL["clicks_session"] = (
+    "select user_id, min(ts) as start, max(ts) + interval 30 minutes as \"end\", count(*) as n from (select *, sum(head) over (partition by user_id order by ts, event_id) as s from "
+    "(select *, case when ts - lag(ts) over (partition by user_id order by ts, event_id) < interval 30 minutes then 0 else 1 end as head from events where event_type = 'click')) group by user_id, s"
+)
+
 # `full` is a keyword: the block gets another name in every text
 for n in list(B):
     B[n] = re.sub(r"\b(from|join) full\b(?! join| outer)", r"\1 full_", B[n])

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.stats import paired_t
+from ..functions.stats import paired_t, sign_flip
 from ..functions.text import bands, ranked, sentences, tokens
 from ..operators import estimate as est
 from ..operators import evaluate as ev
@@ -117,7 +117,7 @@ for _kind in ("tumbling", "sliding", "session"):
     query(f"clicks_{_kind}")(_windows(_kind))
 
 # estimation
-query("prior_popularity")(lambda w: est.popularity_prior(w.table("lineitem"), "l_partkey"))
+query("prior_popularity")(lambda w: est.popularity_prior(w.lean, w.table("lineitem"), "l_partkey"))
 query("background")(lambda w: w.bg("text"))
 query("sel_even")(lambda w: est.even_selection(w.full))
 query("sel_rare")(lambda w: est.rarity_selection(w.full))
@@ -169,8 +169,14 @@ query("query_constant")(lambda w: ix.query_constant(w.queries("full"), w.bg("ful
 query("candidates")(lambda w: ix.candidates(w.queries("full"), w.postings("rare", "full")).groupBy("query_id").agg(F.count("*").alias("n")))
 query("rank_ties")(lambda w: _ties(w))
 query("structured_filter")(lambda w: sc.structured_filter(w.full, [("size", "giant"), ("price", "premium")]))
+query("structured_numeric")(lambda w: sc.structured_filter(_raw_specs(w), [("size", ">=", 20), ("price", "<", 950.0), ("type", w.lean.where("attribute = 'type'").agg(F.min("value")).first()[0])]))
 query("mix_scores")(lambda w: ranked(sc.mix_scores(ix.gains(w.queries("full"), w.postings("rare", "full")), ix.gains(w.queries("full"), w.postings("doc", "full")), MIX), ["query_id"], k=K).select("query_id", "rank", "entity_id", "score"))
-query("rank_with_prior")(lambda w: ranked(sc.with_prior(ix.gains(w.queries("full"), w.postings("rare", "full")), est.popularity_prior(w.table("lineitem"), "l_partkey")), ["query_id"], k=K).select("query_id", "rank", "entity_id", "score"))
+query("rank_with_prior")(lambda w: ranked(sc.with_prior(ix.gains(w.queries("full"), w.postings("rare", "full")), est.popularity_prior(w.lean, w.table("lineitem"), "l_partkey")), ["query_id"], k=K).select("query_id", "rank", "entity_id", "score"))
+
+
+def _raw_specs(w: World) -> DataFrame:
+    """Sizes and prices as the numbers they are, beside the type."""
+    return col.entity_specs(w.table("part"), "p_partkey", {"size": F.col("p_size"), "price": F.col("p_retailprice"), "type": F.col("p_type")})
 
 
 def _ties(w: World) -> DataFrame:
@@ -263,7 +269,7 @@ def _codes(w: World, codes: list[str], kind: str) -> DataFrame:
 
 
 def _values(w: World, codes: list[str], kind: str, ks: list[int], gain: str = "exp") -> DataFrame:
-    return ev.ndcg(_codes(w, codes, kind), w._memo(f"judged_{kind}_{len(codes)}", lambda: w.judged(codes, kind)), ks, gain, ["code", "query_id"])
+    return ev.ndcg(_codes(w, codes, kind), w.judged(codes, kind), ks, gain, ["code", "query_id"])
 
 
 def _table(codes: list[str], kind: str, ks: list[int]):
@@ -308,13 +314,92 @@ def paired(w: World) -> DataFrame:
 
 @query("sigma_sweep_accuracy")
 def sigma_sweep_accuracy(w: World) -> DataFrame:
-    """Mean NDCG at 10 by the cut's exponent, rarity selection on full pairs; one index, one more filter per cut."""
-    base = ix.build_index(w.mixed("rare", "full")[0], w.bg("full"), LAM, 0.0)
+    """Rarity selection on full pairs."""
+    return _sweep(w, "rare", "full", SPEC_CODES)
+
+
+@query("sigma_sweep_text")
+def sigma_sweep_text(w: World) -> DataFrame:
+    """The best attribute model beside the document model, on parts with reviews."""
+    return _sweep(w, "emprior~rare", "text", TEXT_CODES).withColumn("code", F.lit("emprior~rare")).unionByName(_sweep(w, "doc", "text", TEXT_CODES).withColumn("code", F.lit("doc")))
+
+
+def _sweep(w: World, code: str, kind: str, judges: list[str]) -> DataFrame:
+    """Mean NDCG at 10 and postings read by the cut's exponent; one index, one more filter per cut."""
+    base = ix.build_index(w.mixed(code, kind)[0], w.bg(kind), LAM, 0.0)
     cuts = F.explode(F.array(*[F.struct(F.lit(-i).alias("exponent"), F.lit(s).alias("sigma")) for i, s in enumerate(SIGMAS, 1)]))
-    hits = base.join(F.broadcast(w.queries("full")), "word").withColumn("c", cuts).where("p > c.sigma")
-    s = hits.groupBy(F.col("c.exponent").alias("exponent"), "query_id", "entity_id").agg(F.sum(F.col("qtf") * F.col("gain")).alias("score"))
-    grades = w._memo("judged_full_6", lambda: w.judged(SPEC_CODES, "full"))
-    return ev.ndcg(ranked(s, ["exponent", "query_id"], k=K), grades, [10], "exp", ["exponent", "query_id"]).groupBy("exponent").agg(F.sum("ndcg").alias("sum_ndcg"))
+    hits = base.join(F.broadcast(w.queries(kind)), "word").withColumn("c", cuts).where("p > c.sigma")
+    s = hits.groupBy(F.col("c.exponent").alias("exponent"), "query_id", "entity_id").agg(F.sum(F.col("qtf") * F.col("gain")).alias("score"), F.count("*").alias("n"))
+    s = w._memo(f"sweep_{code}_{kind}", lambda: s)
+    values = ev.ndcg(ranked(s, ["exponent", "query_id"], k=K), w.judged(judges, kind), [10], "exp", ["exponent", "query_id"])
+    read = s.groupBy("exponent").agg(F.sum("n").alias("postings_read"))
+    return values.groupBy("exponent").agg(F.avg("ndcg").alias("ndcg")).join(read, "exponent")
+
+
+def _significance(codes: list[str], kind: str):
+    """Every pair of models, cut and subset: paired t over queries; `all_cuts` asks for |t| >= 2 at every cut of the subset."""
+
+    def run(w: World) -> DataFrame:
+        v = w._memo(f"values_{kind}_{len(codes)}", lambda: _values(w, codes, kind, [5, 10, 20])).join(F.broadcast(w.wanted(kind).select("query_id", "hard").distinct()), "query_id")
+        v = v.withColumn("subset", F.explode(F.when(F.col("hard"), F.array(F.lit("all"), F.lit("hard"))).otherwise(F.array(F.lit("all")))))
+        a, b = v.withColumnRenamed("code", "better"), v.withColumnRenamed("code", "than")
+        keys = ["query_id", "k", "subset"]
+        x = a.select(*keys, "better", F.col("ndcg").alias("x")).join(b.select(*keys, "than", F.col("ndcg").alias("y")), keys).where("better <> than").withColumn("d", F.col("x") - F.col("y"))
+        sd = F.stddev_samp("d")
+        t = x.groupBy("better", "than", "subset", "k").agg(F.avg("d").alias("mean_diff"), F.when(sd > 1e-12, F.avg("d") / (sd / F.sqrt(F.count("*")))).alias("t")).where("mean_diff > 1e-9")
+        return t.withColumn("all_cuts", F.count_if(F.col("t") >= 2.0).over(Window.partitionBy("better", "than", "subset")) == len(SIGNIFICANT_KS))
+
+    return run
+
+
+SIGNIFICANT_KS = [5, 10, 20]
+query("significance_specs")(_significance(SPEC_CODES, "full"))
+query("significance_text")(_significance(TEXT_CODES, "text"))
+query("table_log_specs_typed")(_table(LOG_SPEC_CODES, "typed_specs", [5, 10]))
+query("table_log_text_typed")(_table(LOG_TEXT_CODES, "typed", [5, 10]))
+query("sign_flip")(lambda w: sign_flip(_values(w, SPEC_CODES, "full", [10]).where("code = 'rare+doc'"), _values(w, SPEC_CODES, "full", [10]).where("code = 'even'"), ["query_id", "k"], "ndcg"))
+
+
+@query("unseen_ndcg")
+def unseen_ndcg(w: World) -> DataFrame:
+    """Mean NDCG at 10 of the lists and judgments cut to entities without text of their own."""
+    seen = w.bag_text.select("entity_id").distinct()
+    runs = _codes(w, TEXT_CODES, "text").join(seen, "entity_id", "left_anti").drop("rank")
+    runs = ranked(runs, ["code", "query_id"], k=K)
+    values = ev.ndcg(runs, w.judged(TEXT_CODES, "text").join(seen, "entity_id", "left_anti"), [10], "exp", ["code", "query_id"])
+    return values.groupBy("code").agg(F.count("*").alias("n"), F.avg("ndcg").alias("ndcg"))
+
+
+@query("postings_read")
+def postings_read(w: World) -> DataFrame:
+    """Postings that each query reads from the rarity model's index and from the document model's."""
+    out = None
+    for code in ("rare", "doc"):
+        r = w.postings(code, "full").join(F.broadcast(w.queries("full")), "word").groupBy("query_id").agg(F.count("*").alias("n")).withColumn("code", F.lit(code))
+        out = r if out is None else out.unionByName(r)
+    return out
+
+
+@query("recovery")
+def recovery(w: World) -> DataFrame:
+    """Total variation between the planted words of each pair (four, even) and the learned ones, for EM and for MAP."""
+    truth = w.lean.select("spec").distinct().select("spec", F.explode(F.array(*[F.lit(str(i)) for i in range(4)])).alias("i"))
+    truth = truth.select("spec", col.planted_word(F.col("spec"), F.col("i")).alias("word"), F.lit(-0.25).alias("p"))
+    out = None
+    for code, mu in (("em", 0.0), ("map", MU)):
+        learned = w.fitted("text", mu)[1].select("spec", "word", "p")
+        d = learned.unionByName(truth.join(learned.select("spec").distinct(), "spec", "left_semi")).groupBy("spec", "word").agg(F.sum("p").alias("d"))
+        r = d.groupBy("spec").agg((F.sum(F.abs("d")) / 2).alias("distance")).withColumn("code", F.lit(code))
+        out = r if out is None else out.unionByName(r)
+    return out
+
+
+@query("conv_voc_by_kind")
+def conv_voc_by_kind(w: World) -> DataFrame:
+    """Words of pairs of conversations, one model for what users say and one for replies, mixed evenly."""
+    specs, text = col.conversation_specs(w.spark, w.sf), col.conversation_text(w.spark, w.sf)
+    bags = {k: text.where(F.col("kind") == k) for k in ("user", "reply")}
+    return em.fit_by_kind(specs, bags, est.background(text), {"user": 0.5, "reply": 0.5}, lam=LAM, max_iter=2, tol=0.0)[1]
 
 
 @query("collection_stats")

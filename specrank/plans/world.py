@@ -90,7 +90,7 @@ class World:
 
         def fit(i: int):
             if not made:
-                made.extend(em.fit_mixture(self.lean, self.bag(kind), self.bg(kind), LAM, ROUNDS, 0.0, self.prior_of(kind) if mu else None, mu)[:2])
+                made.extend(em.fit_mixture(self.lean, self.bag(kind), self.bg(kind), LAM, ROUNDS, 0.0, self.prior_of(kind) if mu else None, mu, self.frame(kind))[:2])
             return made[i]
 
         name = f"{kind}_{'map' if mu else 'em'}"
@@ -116,6 +116,7 @@ class World:
     # rankings
     def mixed(self, code: str, kind: str) -> tuple[DataFrame, float]:
         """entity_id, word, p of a model code over a collection ("full", "text", "log"), and its cut."""
+        kind = "lean" if kind == "typed_specs" else "log" if kind == "typed" else kind
         specs, bag, texts = (self.full, self.bag_full, []) if kind == "full" else (self.lean, self.bag_lean, [] if kind == "lean" else [self.bag(kind)])
         doc = est.document_model(bag, *texts)
         base, *plus = code.split("+")
@@ -136,6 +137,8 @@ class World:
         return (est.mix_models(mix, doc, MIX, ["entity_id", "word"]) if plus else mix), SIGMA
 
     def postings(self, code: str, kind: str) -> DataFrame:
+        kind = "lean" if kind == "typed_specs" else "log" if kind == "typed" else kind
+
         def build() -> DataFrame:
             mix, sigma = self.mixed(code, kind)
             return ix.build_index(mix, self.bg(kind), LAM, sigma)
@@ -146,6 +149,8 @@ class World:
         """query_id, hard, aspect_no, aspect_text, attribute, value, (category)."""
         if kind == "log":
             return self._memo("wanted_log", self._log_wanted)
+        if kind in ("typed", "typed_specs"):
+            return self._memo("wanted_typed", self._typed_wanted)
         return self._memo(f"wanted_{kind}", lambda: col.targets(self.lean, planted=kind == "text"))
 
     def _log_wanted(self) -> DataFrame:
@@ -154,6 +159,14 @@ class World:
         t = col.log_targets(self.spark, self.sf).join(f, "form").join(self.lean.drop("category"), ["entity_id", "attribute"])
         return t.select("query_id", F.lit(False).alias("hard"), "aspect_no", F.col("value").alias("aspect_text"), "attribute", "value", "spec", "category")
 
+    def _typed_wanted(self) -> DataFrame:
+        """The logged queries with their category as one more wanted pair, where they do not ask for it already."""
+        w = self.wanted("log")
+        c = w.select("query_id", "category").distinct().join(w.where("attribute = 'kind'").select("query_id"), "query_id", "left_anti")
+        value = F.col("category")
+        more = c.select("query_id", F.lit(False).alias("hard"), F.lit(7).alias("aspect_no"), value.alias("aspect_text"), F.lit("kind").alias("attribute"), value.alias("value"), F.concat(F.lit("kind="), value).alias("spec"), "category")
+        return w.unionByName(more)
+
     def queries(self, kind: str) -> DataFrame:
         return self._memo(f"queries_{kind}", lambda: col.query_words(self.wanted(kind)))
 
@@ -177,7 +190,7 @@ class World:
     def judged(self, codes: list[str], kind: str) -> DataFrame:
         from ..operators.evaluate import pool
 
-        return col.grades(pool([self.rank(c, kind) for c in codes], K), self.wanted(kind), self.lean if kind != "full" else self.full)
+        return self._memo(f"judged_{kind}_{'_'.join(codes)}", lambda: col.grades(pool([self.rank(c, kind) for c in codes], K), self.wanted(kind), self.lean if kind != "full" else self.full))
 
 
 def _shares(df: DataFrame) -> DataFrame:

@@ -170,6 +170,16 @@ def conversation_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def passage_hits(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """item_id, doc_id: documents that hold a benchmark passage word for word (the passages are a small table)."""
-    b = load(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("passage"))
-    return load(spark, sf_dir, "documents").select("doc_id", "text").join(F.broadcast(b), F.expr("contains(text, passage)")).select("item_id", "doc_id")
+    """item_id, doc_id: documents that hold a benchmark passage character for character.
+
+    They meet by the passage's longest inner word (its first and last may be parts of longer words in a document) and
+    are then compared; passages without inner words are looked for in every document.
+    """
+    inner = lambda t: F.split(t, r"\s")
+    words = inner(F.col("text"))
+    longest = F.array_max(F.transform(F.slice(words, 2, F.greatest(F.size(words) - 2, F.lit(0))), lambda x: F.struct(F.length(x).alias("n"), x.alias("word"))))
+    b = load(spark, sf_dir, "benchmark").where("text is not null").select("item_id", F.col("text").alias("passage"), longest["word"].alias("word"))
+    d = load(spark, sf_dir, "documents").select("doc_id", "text").where("text is not null")
+    met = d.select("doc_id", "text", F.explode(F.array_distinct(inner(F.col("text")))).alias("word")).join(b, "word").where("contains(text, passage)")
+    short = d.join(b.where("word is null"), F.expr("contains(text, passage)"))
+    return met.select("item_id", "doc_id").unionByName(short.select("item_id", "doc_id"))

@@ -22,9 +22,11 @@ def load_any(spark: SparkSession, path: str, fmt: str, schema: str | None = None
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors see; a temporary one only where none is named (tests)."""
+    """The folder that all executors see; a temporary one only where none is named and all run on this machine (tests)."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not named:
+        if spark.sparkContext.master.split("[")[0] != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         named = f"file://{tempfile.mkdtemp(prefix='specrank-')}"
         spark.sparkContext.setCheckpointDir(named)
     return named.rstrip("/")
@@ -38,13 +40,22 @@ def store(df: DataFrame, name: str) -> DataFrame:
 
 
 def memo(spark: SparkSession, sf_dir: str, name: str, build) -> DataFrame:
-    """One stored table per application, input folder and name: queries share trained models through it."""
+    """One stored table per application, input folder and name: queries share trained models through it.
+
+    Input folders are taken not to change while an application runs; `forget` drops what was stored.
+    """
     key = (spark.sparkContext.applicationId, sf_dir, name)
     if key not in _MEMO:
         _MEMO[key] = store(build(), name)
     return _MEMO[key]
 
 
+def forget(sf_dir: str | None = None) -> None:
+    """Forgets stored tables, of one input folder or of all, so that they are built again."""
+    for key in [k for k in _MEMO if sf_dir in (None, k[1])]:
+        del _MEMO[key]
+
+
 def save_model(df: DataFrame, path: str, version: str) -> None:
     """Appends one version of a model table; readers prune by `model_version`."""
     df.withColumn("model_version", F.lit(version)).write.mode("append").partitionBy("model_version").parquet(path)

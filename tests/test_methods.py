@@ -142,3 +142,66 @@ def test_significance(spark):
     r = paired_t(a.withColumn("k", F.lit(1)), b.withColumn("k", F.lit(1)), ["q", "k"], "v", ["k"]).first()
     assert r.n == 20 and t_tail(r.t, 19) < 0.001 and t_tail(2.093, 19) == pytest.approx(0.05, abs=1e-3) and t_tail(0.0, 5) == 1.0
     assert sign_flip(a, b, ["q"], "v", 200).first().p < 0.05
+
+
+def test_empty_lists_count_zero(spark):
+    """A model that answers one of two queries gets half the mean of one that answers both."""
+    grades = spark.createDataFrame([(1, 10, 4), (2, 20, 4)], "query_id int, entity_id bigint, grade int")
+    runs = spark.createDataFrame([("a", 1, 10, 1), ("b", 1, 10, 1), ("b", 2, 20, 1)], "code string, query_id int, entity_id bigint, rank int")
+    hard = spark.createDataFrame([(1, False), (2, False)], "query_id int, hard boolean")
+    mean = ev.mean_ndcg(ev.ndcg(runs, grades, [5], "exp", ["code", "query_id"]), hard, ["code"])
+    assert {r.code: r.ndcg for r in mean.collect()} == {"a": 0.5, "b": 1.0}
+    one = ev.ndcg(runs.where("code = 'a'").drop("code"), grades, [5])
+    assert {r.query_id: r.ndcg for r in one.collect()} == {1: 1.0, 2: 0.0}
+
+
+def test_entities_without_rows_keep_a_prior(spark):
+    entities = spark.createDataFrame([(1,), (2,), (3,)], "entity_id bigint")
+    p = table(est.popularity_prior(entities, spark.createDataFrame([(1,), (1,)], "k int"), "k"), "entity_id")
+    assert p == pytest.approx({1: 0.6, 2: 0.2, 3: 0.2})
+    scores = spark.createDataFrame([(1, 1, 0.0), (1, 9, 0.0)], "query_id int, entity_id bigint, score double")
+    got = {r.entity_id: r.score for r in sc.with_prior(scores, est.popularity_prior(entities, scores.where("false"), "entity_id")).collect()}
+    assert got[1] == pytest.approx(math.log(1 / 3)) and got[9] == -math.inf
+
+
+def test_new_text_teaches_new_words_and_entities(spark, toy):
+    specs, bag, bg = toy
+    sel, voc, _ = em.fit_mixture(specs, bag.where("entity_id < 3"), bg, 0.5, 2, 0.0)
+    new = spark.createDataFrame([(3, "fresh", 3.0), (3, "cool", 1.0)], "entity_id bigint, word string, n double")
+    sel2, voc2 = em.continue_fit(specs, new, est.background(bag, new), sel, voc)
+    s, v = table(sel2, "entity_id", "spec"), table(voc2, "spec", "word")
+    assert v["size=big", "fresh"] > 0.5 and {e for e, _ in s} == {1, 2, 3} and ("kind=bolt", "screw") in v
+    for df, key in ((sel2, "entity_id"), (voc2, "spec")):
+        assert all(r.s == pytest.approx(1) for r in df.groupBy(key).agg(F.sum("p").alias("s")).collect())
+
+
+def test_options_without_callers(spark, toy):
+    """No background, the product form, a prior over entities in the marginal, models by kind of text."""
+    specs, bag, bg = toy
+    sel, voc, trace = em.fit_mixture(specs, bag, bg, 0.0, 2, 1e-12)
+    assert trace[0]["loglik"] <= trace[1]["loglik"] <= trace[2]["loglik"]
+    mix = est.compose(sel, voc)
+    q = spark.createDataFrame([(1, "bright", 2), (1, "the", 1)], "query_id int, word string, qtf int")
+    m = table(mix, "entity_id", "word")
+    assert {r.entity_id: r.p for r in sc.likelihood(q, mix).collect()} == pytest.approx({e: m[e, "bright"] ** 2 * m[e, "the"] for e in (1, 2)})
+    prior = spark.createDataFrame([(1, 1.0), (2, 0.0), (3, 0.0)], "entity_id bigint, p double")
+    p = table(est.pair_marginal(est.even_selection(specs), prior), "spec")
+    assert p["colour=red"] == p["kind=rod"] == 0.5 and p["kind=bolt"] == 0
+    a, b = em.fit_by_kind(specs, {"x": bag, "y": bag}, bg, {"x": 0.25, "y": 0.75}, lam=0.5, max_iter=1, tol=0.0)
+    c, d, _ = em.fit_mixture(specs, bag, bg, 0.5, 1, 0.0)
+    assert table(a, "entity_id", "spec") == pytest.approx(table(c, "entity_id", "spec")) and table(b, "spec", "word") == pytest.approx(table(d, "spec", "word"))
+
+
+def test_a_round_reads_its_joins_once(toy):
+    """Both sums of a round come from one pass: one window over the responsibilities, not one per sum."""
+    specs, bag, bg = toy
+    frame = em.training_frame(specs, bag, bg)
+    sel, voc = em.initial_parameters(frame)
+    plan = em.expected_counts(em.responsibilities(frame, sel, voc, 0.5))._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Expand") == 1 and "null" in plan
+
+
+def test_numeric_predicates(spark):
+    rows = [(1, "size", "5"), (2, "size", "15"), (3, "size", "big"), (2, "kind", "x"), (1, "kind", "x")]
+    specs = spark.createDataFrame(rows, "entity_id bigint, attribute string, value string")
+    assert [r.entity_id for r in sc.structured_filter(specs, [("size", ">", 10), ("kind", "x")]).collect()] == [2]
