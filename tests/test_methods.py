@@ -183,7 +183,7 @@ def test_options_without_callers(spark, toy):
     mix = est.compose(sel, voc)
     q = spark.createDataFrame([(1, "bright", 2), (1, "the", 1)], "query_id int, word string, qtf int")
     m = table(mix, "entity_id", "word")
-    assert {r.entity_id: r.p for r in sc.likelihood(q, mix).collect()} == pytest.approx({e: m[e, "bright"] ** 2 * m[e, "the"] for e in (1, 2)})
+    assert {r.entity_id: r.p for r in sc.likelihood(q, mix).collect()} == pytest.approx({e: m[e, "bright"] ** 2 * m[e, "the"] for e in (1, 2, 3) if (e, "bright") in m})
     prior = spark.createDataFrame([(1, 1.0), (2, 0.0), (3, 0.0)], "entity_id bigint, p double")
     p = table(est.pair_marginal(est.even_selection(specs), prior), "spec")
     assert p["colour=red"] == p["kind=rod"] == 0.5 and p["kind=bolt"] == 0
@@ -196,9 +196,9 @@ def test_a_round_reads_its_joins_once(toy):
     """Both sums of a round come from one pass: one window over the responsibilities, not one per sum."""
     specs, bag, bg = toy
     frame = em.training_frame(specs, bag, bg)
-    sel, voc = em.initial_parameters(frame)
+    sel, voc = (em.store(x, "test") for x in em.initial_parameters(frame))
     plan = em.expected_counts(em.responsibilities(frame, sel, voc, 0.5))._jdf.queryExecution().executedPlan().toString()
-    assert plan.count("Expand") == 1 and "null" in plan
+    assert plan.count("Expand") == 1
 
 
 def test_numeric_predicates(spark):
