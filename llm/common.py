@@ -85,19 +85,18 @@ def connected(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60
 
     Alternating star contraction: every round first hangs each node's larger neighbours under its smallest
     neighbour, then its smaller neighbours likewise; the number of rounds grows with the logarithm of the longest
-    chain.  Minima are partial aggregates and are stored before the joins, which then have a plain exchange on either
-    side, so that adaptive execution can split a hub's rows over tasks.  Rounds are cut by tables in the shared
-    folder.  Nodes without edges do not appear.
+    chain.  Minima are partial aggregates, but the join that follows brings a hub's rows (two numbers for each
+    neighbour) to one task, which spills and streams them.  Rounds are cut by tables in the shared folder.  Nodes
+    without edges do not appear.
     """
     e = edges.select(F.col(a).alias("u"), F.col(b).alias("v")).where("u is not null and v is not null and u <> v")
     e = keep(e.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "edges")
     last = None
     for _ in range(max_rounds):
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = keep(both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m")), "low")
+        low = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
         large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        large = keep(large, "large")
-        low2 = keep(large.groupBy("u").agg(F.min("v").alias("m")), "low")
+        low2 = large.groupBy("u").agg(F.min("v").alias("m"))
         small = (
             large.join(low2, "u").select(F.explode(F.array("u", "v")).alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         )
