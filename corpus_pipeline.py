@@ -21,7 +21,8 @@ def good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 def one_of_each_class(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of documents linked by n-gram Jaccard similarity, copies included, that with the smallest doc_id stays.
 
-    Near duplicates are taken here as everywhere: five-word shingles and a similarity of 0.8 or more.
+    A stage takes the usual five-word shingles and a similarity of 0.8 or more; the query `op5_ngram_join` has a
+    contract of its own (four words, 0.85).
     """
     return ngramjoin.first_of_each(docs, words=5, num=80, den=100)
 
