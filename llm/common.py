@@ -8,6 +8,7 @@ import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -17,6 +18,8 @@ from pyspark.sql import types as T
 WORD = r"[^\x20\x09-\x0D]+"
 #: Arrow batches handed to Python hold at most this many bytes, so a worker's memory does not follow text length.
 BATCH_BYTES = 4 << 20
+#: Links that `forest` holds before it passes their spanning stars on.
+FOREST_ROWS = 500_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -80,6 +83,42 @@ def trim() -> None:
         return
 
 
+def stars(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(smallest id, other id) for every id that links (a, b) tie to a smaller one: the same components, as stars."""
+    ids, ends = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y = ends[: len(a)], ends[len(a) :]
+    root = np.arange(len(ids))
+    while True:
+        low = np.minimum(root[x], root[y])
+        new = root.copy()
+        np.minimum.at(new, root[x], low)
+        np.minimum.at(new, root[y], low)
+        while not np.array_equal(new, new[new]):
+            new = new[new]
+        if np.array_equal(new, root):
+            break
+        root = new
+    other = root != np.arange(len(ids))
+    return ids[root[other]], ids[other]
+
+
+def forest(links: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """A task's links (a, b) as spanning stars of up to FOREST_ROWS of them at a time: fewer rows, shorter chains."""
+    held, rows = [], 0
+
+    def flush() -> pa.RecordBatch:
+        a, b = (np.concatenate([h.column(c).to_numpy() for h in held] or [np.zeros(0, np.int64)]) for c in ("a", "b"))
+        return pa.RecordBatch.from_arrays([pa.array(c) for c in stars(a, b)], ["a", "b"])
+
+    for link in links:
+        held.append(link)
+        rows += link.num_rows
+        if rows >= FOREST_ROWS:
+            yield flush()
+            held, rows = [], 0
+    yield flush()
+
+
 def connected(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
     """Smallest node that each node of `edges` can reach, as (node, component_id).
 
@@ -89,9 +128,11 @@ def connected(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60
     neighbour) to one task, which spills and streams them.  Rounds are cut by tables in the shared folder.  Nodes
     without edges do not appear.
     """
+    fingerprint = lambda e: e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
     e = edges.select(F.col(a).alias("u"), F.col(b).alias("v")).where("u is not null and v is not null and u <> v")
     e = keep(e.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "edges")
-    last = None
+    # links that are stars already settle in one round
+    last = fingerprint(e)
     for _ in range(max_rounds):
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
@@ -101,7 +142,7 @@ def connected(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60
             large.join(low2, "u").select(F.explode(F.array("u", "v")).alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         )
         e = keep(small, "edges")
-        seen = e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
+        seen = fingerprint(e)
         if seen == last:
             break
         last = seen

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bytekit import Rolling, byte_symbols, chunks, lower_ascii, mix, word_bounds
-from .common import connected, keep, map_arrow, table
+from .common import connected, forest, keep, map_arrow, table
 
 NUM, DEN = 85, 100
 WORDS = 4
@@ -258,7 +258,7 @@ def _meetings(docs: DataFrame, words: int, num: int, den: int) -> DataFrame:
 
 
 def _stars(meetings: DataFrame) -> DataFrame:
-    """Ties each text of a name to the smallest id of that name."""
+    """Ties each text of a name to the smallest id of that name; a task's ties leave it as spanning stars."""
     parts = int(meetings.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     rows = meetings.repartition(parts, "name").sortWithinPartitions("name", "doc")
 
@@ -274,10 +274,9 @@ def _stars(meetings: DataFrame) -> DataFrame:
                 least = np.where(name == last_name, last_doc, least)
             last_name, last_doc = name[-1], least[-1]
             use = least != doc
-            pairs = np.unique(np.stack([least[use], doc[use]], 1), axis=0)
-            yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["a", "b"])
+            yield pa.RecordBatch.from_arrays([pa.array(least[use]), pa.array(doc[use])], ["a", "b"])
 
-    return map_arrow(rows, run, "a bigint, b bigint").distinct()
+    return map_arrow(rows, lambda batches: forest(run(batches)), "a bigint, b bigint").distinct()
 
 
 def _link(groups: DataFrame, words: int, num: int, den: int) -> DataFrame:
@@ -306,7 +305,7 @@ def _link(groups: DataFrame, words: int, num: int, den: int) -> DataFrame:
             yield _pairs(found)
         yield _pairs(solve(held))
 
-    return map_arrow(rows, run, "a bigint, b bigint")
+    return map_arrow(rows, lambda batches: forest(run(batches)), "a bigint, b bigint")
 
 
 def _pairs(found: list[tuple[int, int]]) -> pa.RecordBatch:

@@ -429,3 +429,24 @@ def test_components(spark):
     edges = [(i, i + 1) for i in range(40)] + [(100, 101), (101, 101), (102, 100)]
     got = {r.node: r.component_id for r in common.connected(spark.createDataFrame(edges, "a bigint, b bigint")).collect()}
     assert got == {**{i: 0 for i in range(41)}, 100: 100, 101: 100, 102: 100}
+
+
+def test_tasks_pass_on_spanning_stars(monkeypatch):
+    rng = np.random.default_rng(5)
+    a, b = rng.integers(0, 400, 300), rng.integers(0, 400, 300)
+
+    def low(pairs):
+        of = {}
+        for x, y in pairs:
+            group = of.get(x, {x}) | of.get(y, {y})
+            of.update((v, group) for v in group)
+        return {x: min(g) for x, g in of.items()}
+
+    links = [pa.RecordBatch.from_arrays([pa.array(a[i : i + 70]), pa.array(b[i : i + 70])], ["a", "b"]) for i in range(0, 300, 70)]
+    want = {x: m for x, m in low(zip(a.tolist(), b.tolist())).items() if x != m}
+    out = pa.Table.from_batches(common.forest(iter(links)))
+    assert dict(zip(out["b"].to_pylist(), out["a"].to_pylist())) == want and len(out) == len(want)
+    monkeypatch.setattr(common, "FOREST_ROWS", 100)  # passed on in parts: the same components
+    out = pa.Table.from_batches(common.forest(iter(links)))
+    assert {x: m for x, m in low(zip(*(out[c].to_pylist() for c in "ab"))).items() if x != m} == want
+    assert sum(x.num_rows for x in common.forest(iter([]))) == 0
