@@ -97,6 +97,17 @@ def agreement(body: bytes, passage: bytes, shift: int, start: int, end: int) ->
     return int(off[left - 1]) + 1 if left else a, int(off[left]) if left < len(off) else b
 
 
+def joined(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """The spans that cover the same words without overlap: many passages may cover one stretch."""
+    out: list[tuple[int, int]] = []
+    for start, end in sorted(spans):
+        if out and start <= out[-1][1]:
+            out[-1] = out[-1][0], max(end, out[-1][1])
+        else:
+            out.append((start, end))
+    return out
+
+
 def confirm(rows: DataFrame, length: int = LENGTH) -> tuple[DataFrame, DataFrame]:
     """The runs of `keyed` rows whose anchor recurs, and the passages: anchor, bound and a place (key, p, n windows)."""
     hits = recurring_runs(rows, "word", length, min(GRAM, length), "earlier")
@@ -170,7 +181,7 @@ def locate(dealt: DataFrame, length: int = LENGTH) -> DataFrame:
                     continue
                 if phrases is None:
                     phrases = Phrases(passages, length)
-                out += [(key, p + s, e - s) for s, e in phrases.find(words, doc)] if passages else []
+                out += [(key, p + s, e - s) for s, e in joined(phrases.find(words, doc))] if passages else []
             found = np.array(out, np.int64).reshape(-1, 3)
             yield pa.RecordBatch.from_arrays([pa.array(found[:, k]) for k in range(3)], ["key", "p", "n"])
 
