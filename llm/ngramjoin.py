@@ -258,7 +258,7 @@ def _meetings(docs: DataFrame, words: int, num: int, den: int) -> DataFrame:
 
 
 def _stars(meetings: DataFrame) -> DataFrame:
-    """Ties each text of a name to the smallest id of that name; a task's ties leave it as spanning stars."""
+    """Ties each text of a name to the smallest id of that name.  The ties of a pair are the same in all tasks, so they are counted once."""
     parts = int(meetings.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     rows = meetings.repartition(parts, "name").sortWithinPartitions("name", "doc")
 
@@ -274,9 +274,10 @@ def _stars(meetings: DataFrame) -> DataFrame:
                 least = np.where(name == last_name, last_doc, least)
             last_name, last_doc = name[-1], least[-1]
             use = least != doc
-            yield pa.RecordBatch.from_arrays([pa.array(least[use]), pa.array(doc[use])], ["a", "b"])
+            pairs = np.unique(np.stack([least[use], doc[use]], 1), axis=0)
+            yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["a", "b"])
 
-    return map_arrow(rows, lambda batches: forest(run(batches)), "a bigint, b bigint").distinct()
+    return map_arrow(rows, run, "a bigint, b bigint").distinct()
 
 
 def _link(groups: DataFrame, words: int, num: int, den: int) -> DataFrame:
