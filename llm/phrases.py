@@ -19,8 +19,10 @@ from collections.abc import Iterator
 import ahocorasick
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .bytekit import chunks, mix, word_bounds
 from .common import keep, map_arrow, table
@@ -159,7 +161,8 @@ def deal(rows: DataFrame, hits: DataFrame, passages: DataFrame, length: int = LE
                 cols = (to[i], np.where(kind[i] == 0, -ways, own), kind[i], key[row], np.where(kind[i] == 0, bound[i], doc[row]), p[i])
                 yield pa.RecordBatch.from_arrays([*(pa.array(c) for c in cols), body], ["shard", "salt", "kind", "key", "doc", "p", "words"])
 
-    out = map_arrow(texts.select("key", "doc", "text", "asked"), run, "shard bigint, salt bigint, kind bigint, key bigint, doc bigint, p bigint, words binary")
+    # all columns of the dealt texts are named, so that this exchange is the one that the spans come back to
+    out = map_arrow(texts.select(*rows.columns, "asked"), run, "shard bigint, salt bigint, kind bigint, key bigint, doc bigint, p bigint, words binary")
     copies = F.explode(F.when(F.col("kind") == 0, F.sequence(F.lit(0).cast("bigint"), -F.col("salt") - 1)).otherwise(F.array("salt"))).alias("salt")
     return out.select("shard", copies, "kind", "key", "doc", "p", "words")
 
@@ -188,30 +191,40 @@ def locate(dealt: DataFrame, length: int = LENGTH) -> DataFrame:
     return map_arrow(rows, run, "key bigint, p bigint, n bigint")
 
 
-def located(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """key, doc, text, spans: the words (p, n) that passages of documents with a smaller id cover; null: none."""
-    rows = keyed(docs, id_col, text_col)
-    spans = locate(deal(rows, *confirm(rows, length), length), length).groupBy("key").agg(F.collect_list(F.struct("p", "n")).alias("spans"))
+def located(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", carry: Column | None = None) -> DataFrame:
+    """key, doc, text, spans: the words (p, n) that passages of documents with a smaller id cover; null: none.
+
+    `carry`, an expression over the columns of `docs`, comes along as a further column.
+    """
+    rows = keyed(docs, id_col, text_col, carry)
+    hits, passages = confirm(rows.select("key", "doc", "text"), length)
+    spans = locate(deal(rows, hits, passages, length), length).groupBy("key").agg(F.collect_list(F.struct("p", "n")).alias("spans"))
     return rows.repartition(shuffle_parts(rows), "key").join(spans.hint("shuffle_hash"), "key", "left")
 
 
+def _kept(b: pa.RecordBatch) -> Iterator[tuple[int, int, np.ndarray, np.ndarray, pa.Array]]:
+    """start, stop, words, words removed and text left (words joined by one blank) of a batch of `located`'s rows, chunk by chunk."""
+    for start, stop, data, offsets in chunks(b.column("text")):
+        s, e, first = word_bounds(data, offsets)
+        spans = b.column("spans").slice(start, stop - start)
+        row = np.repeat(np.arange(stop - start), spans.value_lengths().fill_null(0).to_numpy(zero_copy_only=False))
+        p, n = (spans.flatten().field(k).to_numpy() for k in ("p", "n"))
+        left = np.flatnonzero(~covered(len(s), first[row] + p, first[row] + p + n))
+        cut = np.searchsorted(left, first)
+        raw, s_, e_ = data.tobytes(), s[left].tolist(), e[left].tolist()
+        words = [raw[x:y] for x, y in zip(s_, e_)]
+        kept = [b" ".join(words[x:y]) for x, y in zip(cut[:-1].tolist(), cut[1:].tolist())]
+        yield start, stop, np.diff(first), np.diff(first) - np.diff(cut), pa.array(kept, pa.binary()).cast(pa.string())
+
+
 def remove(found: DataFrame) -> DataFrame:
     """key, doc, n_words, n_removed, kept (the words left, joined by one blank) of `located`'s rows."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for start, stop, data, offsets in chunks(b.column("text")):
-                s, e, first = word_bounds(data, offsets)
-                spans = b.column("spans").slice(start, stop - start)
-                row = np.repeat(np.arange(stop - start), spans.value_lengths().fill_null(0).to_numpy(zero_copy_only=False))
-                p, n = (spans.flatten().field(k).to_numpy() for k in ("p", "n"))
-                left = np.flatnonzero(~covered(len(s), first[row] + p, first[row] + p + n))
-                cut = np.searchsorted(left, first)
-                raw, s_, e_ = data.tobytes(), s[left].tolist(), e[left].tolist()
-                words = [raw[x:y] for x, y in zip(s_, e_)]
-                kept = [b" ".join(words[x:y]) for x, y in zip(cut[:-1].tolist(), cut[1:].tolist())]
-                cols = [pa.array(np.diff(first)), pa.array(np.diff(first) - np.diff(cut)), pa.array(kept, pa.binary()).cast(pa.string())]
-                yield pa.RecordBatch.from_arrays([*(b.column(c).slice(start, stop - start) for c in ("key", "doc")), *cols], ["key", "doc", "n_words", "n_removed", "kept"])
+            for start, stop, n_words, n_removed, kept in _kept(b):
+                cols = [*(b.column(c).slice(start, stop - start) for c in ("key", "doc")), pa.array(n_words), pa.array(n_removed), kept]
+                yield pa.RecordBatch.from_arrays(cols, ["key", "doc", "n_words", "n_removed", "kept"])
 
     return map_arrow(found.select("key", "doc", "text", "spans"), run, "key bigint, doc bigint, n_words bigint, n_removed bigint, kept string")
 
@@ -220,13 +233,20 @@ def drop_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id",
     """`docs` with repeated passages taken out of the texts that they changed; texts without any stay byte for byte.
 
     Null and empty texts stay, repeated rows (same id and text) both stay, a null id counts as the largest, other
-    columns pass through whatever their names; a text that is nothing but repeats becomes empty.
+    columns pass through whatever their names; a text that is nothing but repeats becomes empty.  They travel with
+    the text in the one exchange that texts take, so no join by key follows.
     """
-    done = remove(located(docs, length, id_col, text_col)).where("n_removed > 0").groupBy("key").agg(F.first("kept").alias("kept"))
-    key = F.xxhash64(F.col(f"`{id_col}`").cast("bigint"), F.col(f"`{text_col}`").cast("string"))
-    joined = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), key.alias("key")).join(done, "key", "left")
-    new = F.coalesce(F.col("kept"), F.col("row")[text_col]).alias(text_col)
-    return joined.select(*[new if c == text_col else F.col("row")[c].alias(c) for c in docs.columns])
+    rest = F.struct(*[F.col(f"`{c}`") for c in docs.columns if c != text_col])
+    found = located(docs, length, id_col, text_col, rest).select("text", "spans", "carried")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for start, stop, _, n_removed, kept in _kept(b):
+                text, carried = (b.column(c).slice(start, stop - start) for c in ("text", "carried"))
+                yield pa.RecordBatch.from_arrays([pc.if_else(pa.array(n_removed > 0), kept, text.cast(pa.string())), carried], ["text", "carried"])
+
+    done = map_arrow(found, run, T.StructType([found.schema["text"], found.schema["carried"]]))
+    return done.select(*[(F.col("text") if c == text_col else F.col("carried")[c]).alias(c) for c in docs.columns])
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

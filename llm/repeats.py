@@ -24,7 +24,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .bytekit import Rolling, byte_symbols, chunks, mix, sliding_min, word_bounds
@@ -65,10 +65,14 @@ def find_runs(roll: Rolling, first: np.ndarray, length: int, gram: int) -> tuple
     return row[p1], p1 - first[row[p1]], p2 - p1 + 1, g[at], content
 
 
-def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """key, doc, text: rows that repeat id and text share a key (and so their verdict); a null id counts as the largest."""
+def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", carry: Column | None = None) -> DataFrame:
+    """key, doc, text: rows that repeat id and text share a key (and so their verdict); a null id counts as the largest.
+
+    `carry`, if given, is a further column `carried`.
+    """
     doc, text = F.col(f"`{id_col}`").cast("bigint"), F.col(f"`{text_col}`").cast("string")
-    return docs.select(F.xxhash64(doc, text).alias("key"), F.coalesce(doc, F.lit(NO_ID)).alias("doc"), text.alias("text"))
+    more = [] if carry is None else [carry.alias("carried")]
+    return docs.select(F.xxhash64(doc, text).alias("key"), F.coalesce(doc, F.lit(NO_ID)).alias("doc"), text.alias("text"), *more)
 
 
 def _batch_runs(b: pa.RecordBatch, unit: str, length: int, gram: int) -> tuple[np.ndarray, ...]:
