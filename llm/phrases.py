@@ -237,7 +237,8 @@ def drop_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id",
     the text in the one exchange that texts take, so no join by key follows.
     """
     rest = F.struct(*[F.col(f"`{c}`") for c in docs.columns if c != text_col])
-    found = located(docs, length, id_col, text_col, rest).select("text", "spans", "carried")
+    # key and doc are named only so that both uses of the dealt texts have the same columns, and so one exchange
+    found = located(docs, length, id_col, text_col, rest).select("key", "doc", "text", "spans", "carried")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
