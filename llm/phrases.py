@@ -147,8 +147,8 @@ def deal(rows: DataFrame, hits: DataFrame, passages: DataFrame, length: int = LE
                 i, row = i[use], row[use]
                 order = np.lexsort((p[i], to[i], kind[i], row))
                 i, row = i[order], row[order]
-                # neighbouring stretches for one shard are one stretch
-                new = np.r_[True, (row[1:] != row[:-1]) | (to[i][1:] != to[i][:-1]) | (kind[i][1:] == 0) | (p[i][1:] > (p[i] + n[i])[:-1])] if len(i) else np.zeros(0, bool)
+                # neighbouring stretches for one shard are one stretch; passages stay as they are, also before a stretch
+                new = np.r_[True, (row[1:] != row[:-1]) | (to[i][1:] != to[i][:-1]) | (kind[i][1:] == 0) | (kind[i][:-1] == 0) | (p[i][1:] > (p[i] + n[i])[:-1])] if len(i) else np.zeros(0, bool)
                 heads = np.flatnonzero(new)
                 ends = np.maximum.reduceat(p[i] + n[i], heads) if len(heads) else heads
                 i, row = i[heads], row[heads]
