@@ -49,3 +49,17 @@ def test_search_broadcasts_queries_and_limits_groups(spark):
 def test_sigma_only_removes_postings(spark):
     rows = {r.exponent: r.postings for r in QUERIES["sigma_sweep_postings"](spark, SF).collect()}
     assert [rows[e] for e in range(-1, -7, -1)] == sorted(rows.values())
+
+
+def test_rankings_read_the_postings_of_asked_words_alone(spark):
+    """They are those of the whole index, value by value, and no collection but the one asked for is built."""
+    from specrank.plans.world import World
+
+    w = World(spark, SF)
+    words = {r.word for r in w.queries("text").select("word").distinct().collect()}
+    for code in ("doc", "pool~rare+doc"):
+        rows = lambda df: sorted((r.word, r.entity_id, round(r.p, 9), round(r.gain, 9)) for r in df.collect())
+        assert rows(w.asked(code, "text")) == [r for r in rows(w.postings(code, "text")) if r[0] in words] != []
+    w = World(spark, SF)
+    w.bag("text")
+    assert "bag_full" not in w.__dict__ and "bag_log" not in w.__dict__
