@@ -63,3 +63,16 @@ def test_rankings_read_the_postings_of_asked_words_alone(spark):
     w = World(spark, SF)
     w.bag("text")
     assert "bag_full" not in w.__dict__ and "bag_log" not in w.__dict__
+
+
+@pytest.mark.parametrize("name", ["pool_overlap", "prior_cooccurrence", "query_words", "search_topk", "specs_nulls"])
+def test_given_tables_are_read_whatever_ran_before(spark, monkeypatch, name):
+    from specrank.plans import world
+    from specrank.sources import collections as col
+
+    QUERIES[name](spark, SF)
+    read, load = [], world.load
+    for module in (world, col):
+        monkeypatch.setattr(module, "load", lambda s, sf, table: read.append(table) or load(s, sf, table))
+    QUERIES[name](spark, SF)
+    assert "part" in read
