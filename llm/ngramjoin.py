@@ -8,7 +8,9 @@ that the threshold asks for are cut; surviving pairs are verified on the sets.
 One tree over all texts would have boxes too wide to cut anything (counts of unrelated prose differ little in each
 of many coordinates), so texts are first dealt to a forest, exactly: sets that are similar enough differ in at most
 d shingles, so of more than d hash groups some hold the same shingles in both, and a name of that group's content
-brings the two texts into one tree.  Equal sets are one point from the start.  Inside a tree, pairs that are
+brings the two texts into one tree.  With m groups more, similar sets share more than m names, so each text leaves out
+its m most frequent ones: texts that have only a common passage or two share few and frequent names, and would
+otherwise hang most of a large table together in one tree.  Equal sets are one point from the start.  Inside a tree, pairs that are
 linked already through others are not looked at again, so a group of thousands of near copies costs a few
 comparisons a text, not all pairs.
 """
@@ -20,7 +22,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .bytekit import Rolling, byte_symbols, chunks, lower_ascii, mix, word_bounds
@@ -30,6 +32,9 @@ NUM, DEN = 85, 100
 WORDS = 4
 GROUPS = 64
 LEAF = 16
+CLASS_BITS = 6
+#: Groups more than needed that small sets are cut into (at most as many as they need).
+SPARE = 16
 #: Shingles of the texts in one tree at most (one text may pass it); larger candidate groups are cut into tiles.
 TILE = 3_000_000
 
@@ -74,16 +79,17 @@ def size_classes(num: int, den: int, top: int = 1 << 31) -> tuple[np.ndarray, np
         d = (den - num) * (hi + hi * den // num) // (den + num)
         lows.append(lo)
         names.append(d + 1)
-        groups.append(d + 1 + (d + 1) * 3 // 20)
+        groups.append(d + 1 + max((d + 1) * 3 // 20, min(d + 1, SPARE)))
         lo = hi + 1
     return np.array(lows), np.array(names), np.array(groups)
 
 
-def content_names(h: np.ndarray, bounds: np.ndarray, num: int, den: int) -> tuple[np.ndarray, np.ndarray]:
-    """(row, name) of the group contents by which similar sets meet.
+def content_names(h: np.ndarray, bounds: np.ndarray, num: int, den: int, every: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    """(row, name) of the group contents by which similar sets meet; a name's last CLASS_BITS bits are its size class.
 
     In a class with m more groups than names, similar sets agree on more than m groups, so each may leave out its m
-    smallest groups (ties by content): the largest group they agree on is left out by neither.
+    smallest groups (ties by content): the largest group they agree on is left out by neither.  With `every`, nothing
+    is left out yet: any m names of a set in that class may go, if all sets go by one order of names.
     """
     lows, n_names, n_groups = size_classes(num, den)
     size = np.diff(bounds)
@@ -115,10 +121,10 @@ def content_names(h: np.ndarray, bounds: np.ndarray, num: int, den: int) -> tupl
         order = np.lexsort((sums, -sizes, owner))
         rank = np.empty(total, np.int64)
         rank[order] = np.arange(total) - start[owner[order]]
-        emit = rank < n_names[np.maximum(c, 0)][owner]
+        emit = np.ones(total, bool) if every else rank < n_names[np.maximum(c, 0)][owner]
         salt = mix((c[owner].astype(np.uint64) << np.uint64(34)) + group.astype(np.uint64))
         out_rows.append(owner[emit])
-        out_names.append(mix(sums[emit] ^ salt[emit]))
+        out_names.append((mix(sums[emit] ^ salt[emit]) & ~np.uint64((1 << CLASS_BITS) - 1)) | c[owner[emit]].astype(np.uint64))
     if not out_rows:
         return np.zeros(0, np.int64), np.zeros(0, np.uint64)
     return np.concatenate(out_rows), np.concatenate(out_names)
@@ -228,35 +234,40 @@ def _describe(docs: DataFrame, words: int) -> DataFrame:
 
 
 def _meetings(docs: DataFrame, words: int, num: int, den: int) -> DataFrame:
-    """(name, doc): by which group contents each text meets others.
-
-    Equal sets and equal names of a batch are settled there: a name leaves it once, with the smallest id, and what
-    it tied together leaves as rows of a name of its own, so no name has more rows than there are batches.
-    """
+    """(name, doc): by which group contents each text may meet others; of a batch's equal sets one text names them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            ids, names = [], []
+            seen = np.zeros((0, 2), np.int64)
             for start, stop, data, offsets in chunks(b.column("text")):
                 h, bounds = shingle_sets(data, offsets, words)
-                row, name = content_names(h, bounds, num, den)
-                ids.append(b.column("doc").to_numpy()[row + start])
-                names.append(name)
-            doc, name = np.concatenate(ids), np.concatenate(names)
-            order = np.lexsort((doc, name))
-            doc, name = doc[order], name[order]
-            head = np.r_[True, name[1:] != name[:-1]] if len(name) else np.zeros(0, bool)
-            least = doc[np.flatnonzero(head)][np.cumsum(head) - 1] if len(name) else doc
-            tied = ~head & (doc != least)
-            pairs = np.unique(np.stack([least[tied], doc[tied]], 1), axis=0) if tied.any() else np.zeros((0, 2), np.int64)
-            own = mix(mix(pairs[:, 0].astype(np.uint64)) + pairs[:, 1].astype(np.uint64))
-            out_name = np.concatenate([name[head], own, own]).view(np.int64)
-            out_doc = np.concatenate([doc[head], pairs[:, 0], pairs[:, 1]])
-            yield pa.RecordBatch.from_arrays([pa.array(out_name), pa.array(out_doc)], ["name", "doc"])
+                whole = np.concatenate([seen, np.stack(set_names(h, bounds), 1)])
+                use = np.zeros(len(whole), bool)
+                use[np.unique(whole, axis=0, return_index=True)[1]] = True
+                seen, use = whole[use], use[len(seen) :]
+                row, name = content_names(h, bounds, num, den, every=True)
+                row, name = row[use[row]], name[use[row]]
+                yield pa.RecordBatch.from_arrays([pa.array(name.view(np.int64)), pa.array(b.column("doc").to_numpy()[row + start])], ["name", "doc"])
 
     return map_arrow(docs, run, "name bigint, doc bigint")
 
 
+def _rare(meetings: DataFrame, num: int, den: int) -> DataFrame:
+    """Of (name, doc) rows those by which texts meet: names that several rows have, without each text's m most frequent of a class.
+
+    Similar sets share more than m names of a class, and all texts go by one order of names, frequent ones first: the
+    last name that two sets share has m shared ones before it in both, so neither leaves it out.
+    """
+    parts = int(meetings.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    _, names, groups = size_classes(num, den)
+    spare = F.array(*[F.lit(int(x)) for x in groups - names])
+    counted = meetings.repartition(parts, "name").withColumn("times", F.count("*").over(Window.partitionBy("name"))).where("times > 1")
+    own = F.col("name").bitwiseAND((1 << CLASS_BITS) - 1).cast("int").alias("class")
+    place = F.row_number().over(Window.partitionBy("doc", "class").orderBy(F.desc("times"), "name"))
+    ranked = counted.select("name", "doc", "times", own).withColumn("place", place)
+    return ranked.where(F.col("place") > spare[F.col("class")]).select("name", "doc")
+
+
 def _stars(meetings: DataFrame) -> DataFrame:
     """Ties each text of a name to the smallest id of that name.  The ties of a pair are the same in all tasks, so they are counted once."""
     parts = int(meetings.sparkSession.conf.get("spark.sql.shuffle.partitions"))
@@ -327,8 +338,8 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wor
     facts = keep(_describe(d, words), "facts")
     equal = facts.where("n > 0 and doc is not null").groupBy("one", "two").agg(F.min("doc").alias("rep"), F.max("n").alias("n"))
     equal = keep(equal, "equal")
-    met = _stars(_meetings(known, words, num, den))
-    # a name may leave its batch with a copy whose set has a smaller id elsewhere, so each end stands for its sets' reps
+    met = _stars(_rare(_meetings(known, words, num, den), num, den))
+    # a set may be named in its batch by a copy, so each end stands for its sets' reps
     rep_of = keep(facts.where("n > 0 and doc is not null").join(equal, ["one", "two"]).select("doc", "rep").distinct(), "reps")
     met = met.join(rep_of.toDF("a", "x"), "a").join(rep_of.toDF("b", "y"), "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
     trees = connected(met).withColumnRenamed("node", "doc").withColumnRenamed("component_id", "tree")
