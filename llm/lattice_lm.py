@@ -5,8 +5,11 @@ end comes; its probability sums over all segmentations of its words, by the forw
 piece crosses from one word into the next, so a document's lattice is the chain of its words' lattices, and each
 distinct word is worked on once.
 
-Beside that marginal a model that has learned the words themselves is reported: discounted counts of training words,
-and what is kept back goes to the lattice (`mixed_score`).
+Beside that marginal a model that has learned from the training texts is reported (`learned_score`, the query's score):
+discounted counts of training words, and what is kept back goes to a lattice whose pieces are learned too, by
+expectation-maximisation over all segmentations of all training words.  A few classes of words (languages, mostly) have
+pieces of their own.  Words of a document that have come before are likelier to come again: a document's words are drawn
+from an urn that starts with the learned distribution and gets each drawn word back twice.
 
 No row per token is ever shuffled.  Texts are read once: each group of batches becomes a dictionary of its distinct
 words and, per document, the numbers of its words; counts and scores travel between the word table and the
@@ -18,6 +21,7 @@ from __future__ import annotations
 import math
 import uuid
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -32,6 +36,10 @@ from .subword import BLANK, MODEL, Vocabulary, lattice, log_sums
 HOLD_OUT = 10
 #: Kept back from every count of a training word, for the lattice.
 DISCOUNT = 0.75
+#: Classes of words in the learned lattice, rounds of its training, and what pooled counts and scores add to a class's counts.
+CLASSES, ROUNDS, POOLED, BY_SCORE = 4, 8, 200.0, 100.0
+#: Weights of the learned distribution in a document's urn, in words, and odds of the lattice against what is kept back: averaged over.
+URNS, ODDS = (100.0, 500.0, 2500.0, 12500.0), (0.25, 1.0, 4.0)
 #: Batches share one dictionary until they hold so many bytes of text: the more, the fewer words travel twice.
 GROUP_BYTES = 32 << 20
 
@@ -160,14 +168,144 @@ def starts_word(v: Vocabulary) -> np.ndarray:
     return np.array([p.startswith(b" ") for p in v.pieces]) & np.isin(v.kinds, (1, 4))
 
 
+# ---- learned pieces ---------------------------------------------------------------------------------------------
+
+
+@dataclass
+class Spelling:
+    """Words as drawn by classes: a piece that begins a word, pieces that go on, then the stop."""
+
+    pieces: np.ndarray  # log probabilities, a row per class
+    stop: np.ndarray
+    share: np.ndarray
+
+    @classmethod
+    def start(cls, v: Vocabulary) -> Spelling:
+        """The vocabulary's scores, a little different in each class so that classes can part."""
+        noise = np.random.default_rng(0).normal(0, 0.5, (CLASSES, len(v.scores)))
+        usable = np.isin(v.kinds, (1, 4))
+        weight = np.where(usable, np.exp(np.where(usable, v.scores, 0) + noise), 0)
+        return cls.of(np.zeros_like(weight), np.full(CLASSES, POOLED / 2), v, weight)
+
+    @classmethod
+    def of(cls, counts: np.ndarray, words: np.ndarray, v: Vocabulary, prior: np.ndarray | None = None) -> Spelling:
+        """By expected counts of pieces and of words per class; all classes lean on their sum, and that on the scores."""
+        usable, begins = np.isin(v.kinds, (1, 4)), starts_word(v)
+        by_score = np.where(usable, np.exp(np.where(usable, v.scores, 0)), 0) if prior is None else prior
+        stop, out = np.ones(len(words)), np.full(counts.shape, -np.inf)
+        for kind in (begins, usable & ~begins):
+            base = np.where(kind, by_score, 0)
+            base = base / base.sum(-1, keepdims=True)
+            pooled = counts.sum(0) * kind + BY_SCORE * base
+            own = np.where(kind, counts, 0) + POOLED * pooled / pooled.sum(-1, keepdims=True)
+            total = own.sum(1) + (0 if kind is begins else words)
+            with np.errstate(divide="ignore"):
+                out = np.where(kind, np.log(own / total[:, None]), out)
+            stop = words / total
+        return cls(out, np.log(stop), np.log((words + 1) / (words + 1).sum()))
+
+    def logs(self, lat, v: Vocabulary) -> np.ndarray:
+        """Log probability of each word of a lattice."""
+        return np.logaddexp.reduce([log_sums(lat, self.arcs(lat, v, k))[lat.offsets[1:] - 1] + self.stop[k] + self.share[k] for k in range(len(self.stop))], axis=0)
+
+    def arcs(self, lat, v: Vocabulary, k: int) -> np.ndarray:
+        return np.where(lat.piece >= 0, self.pieces[k][lat.piece], v.unknown)
+
+    def expected(self, lat, v: Vocabulary) -> np.ndarray:
+        """Expected counts of each class's pieces, and last of its words, when every word of a lattice is drawn once."""
+        classes, size = self.pieces.shape
+        end, word = lat.offsets[1:] - 1, np.repeat(np.arange(len(lat.offsets) - 1), np.diff(lat.offsets))[lat.start]
+        known, sums, ways = lat.piece >= 0, [], []
+        for k in range(classes):
+            arc = self.arcs(lat, v, k)
+            before, after = log_sums(lat, arc), log_sums_back(lat, arc)
+            whole = before[end]
+            ways.append(np.exp(before[lat.start] + arc + after[lat.end] - whole[word]))
+            sums.append(whole + self.stop[k] + self.share[k])
+        own = np.exp(sums - np.logaddexp.reduce(sums, axis=0))
+        out = np.zeros((classes, size + 1))
+        for k in range(classes):
+            out[k, :size] = np.bincount(lat.piece[known], weights=(ways[k] * own[k][word])[known], minlength=size)
+            out[k, size] = own[k].sum()
+        return out
+
+
+def log_sums_back(lat, arc_score: np.ndarray) -> np.ndarray:
+    """Per node, the log of the summed weight of all ways from there to its unit's end."""
+    beta = np.full(lat.n_nodes + 1, -np.inf)
+    beta[lat.offsets[1:] - 1] = 0.0
+    for a, b in zip(lat.steps[:-1][::-1], lat.steps[1:][::-1]):
+        at = lat.start[a:b]  # in one step, arcs of a unit end together, so each starts elsewhere
+        beta[at] = np.logaddexp(beta[at], arc_score[a:b] + beta[lat.end[a:b]])
+    return beta
+
+
+def learn(words: DataFrame, v: Vocabulary, shared) -> Spelling:
+    """The lattice's pieces by all training words (`word`), each once, as new words are what they are for.
+
+    Counts of a task leave it as one vector, in slices that other tasks add up; the driver gets one vector a round.
+    """
+    spark, width = words.sparkSession, 1 << 14
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    model = Spelling.start(v)
+    for _ in range(ROUNDS):
+        sent = spark.sparkContext.broadcast(model)
+
+        def count(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
+            v, total = shared.value, None
+            for b in batches:
+                for a in range(0, b.num_rows, 5_000):
+                    found = sent.value.expected(word_lattice(b.column("word").slice(a, 5_000), v), v)
+                    total = found if total is None else total + found
+            if total is not None:
+                flat = total.ravel()
+                cut = [flat[a : a + width].tobytes() for a in range(0, len(flat), width)]
+                yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(cut))), pa.array(cut, pa.binary())], ["slice", "sums"])
+
+        def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            held = {}
+            for b in batches:
+                for at, x in zip(b.column("slice").to_pylist(), b.column("sums")):
+                    held[at] = held.get(at, 0) + np.frombuffer(x.as_py())
+            yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.int64()), pa.array([x.tobytes() for x in held.values()], pa.binary())], ["slice", "sums"])
+
+        kinds = "slice bigint, sums binary"
+        rows = map_arrow(map_arrow(words.select("word"), count, kinds).repartition(min(parts, 16), "slice"), add, kinds).collect()
+        sent.unpersist()
+        if not rows:
+            break
+        found = np.concatenate([np.frombuffer(bytes(r["sums"])) for r in sorted(rows, key=lambda r: r["slice"])]).reshape(CLASSES, -1)
+        model = Spelling.of(found[:, :-1], found[:, -1], v)
+    return model
+
+
+def log_gamma(x: np.ndarray) -> np.ndarray:
+    """Of numbers from 1 on, by Stirling's series after eight steps up."""
+    shift = np.ones_like(x)
+    for i in range(8):
+        shift = shift * (x + i)
+    y = x + 8
+    return (y - 0.5) * np.log(y) - y + 0.5 * math.log(2 * math.pi) + 1 / (12 * y) - 1 / (360 * y**3) + 1 / (1260 * y**5) - np.log(shift)
+
+
+def urn(weight: float, logs: np.ndarray, times: np.ndarray, owner: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """Log probability of documents' words: `weight` parts of a distribution (`logs`), and one part for each word drawn before."""
+    again = np.flatnonzero(times > 1)
+    part = math.log(weight) + logs
+    x = weight * np.exp(logs[again])
+    part[again] += log_gamma(x + times[again]) - log_gamma(x + 1)
+    return np.bincount(owner, weights=part, minlength=len(n)) - (log_gamma(weight + n) - log_gamma(np.full(len(n), weight)))
+
+
 # ---- scoring ---------------------------------------------------------------------------------------------------
 
 
 def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model: str = MODEL, scores: str = "zipf") -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, mixed_score; one row per row of `docs`.
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, learned_score, mixed_score; one row per row of `docs`.
 
     `score` is the lattice's marginal by the vocabulary's scores alone; only the chance of the end is learned (ends per
-    training token).  `base_score` and `mixed_score` learn the words' counts too.  Documents whose crc32(id as text)
+    training token).  `learned_score` learns the words' counts, the pieces and, as a document goes on, its words (an
+    average over `URNS`); `mixed_score` also averages over `ODDS`, so over how many new words a document has.  Documents whose crc32(id as text)
     mod 10 is not 0 train; a null id counts as an empty text there.  Null and empty texts have the end as their only
     token; repeated rows are documents of their own and train as often; other columns are not read.  Without training
     documents the end has an even chance and the lattice stands for the counts.
@@ -188,31 +326,34 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model
     shared = spark.sparkContext.broadcast(v)
     floor = math.log(0.1) - math.log(total + 0.1 * (types + 1))
     log_end = math.log((ends + 0.5) / (total + 1.0))
-    as_word = whole_word(v, log_end)
-    kept = math.log(DISCOUNT * types) if total else 0.0
-
-    def mixed(count: np.ndarray, spelled: np.ndarray) -> np.ndarray:
-        """Log probability of words with these counts and these log weights in the stream; all in log space."""
-        if not total:
-            return np.log(0.5) + spelled + as_word
+    spelling = spark.sparkContext.broadcast(learn(words.where("c > 0"), v, shared))
+    end_learned = math.log(max(ends - DISCOUNT, 0) / total) if total and ends > 1 else math.log(0.5 if not total else 0.5 / total)
+    seen = float(words.agg(F.sum(F.greatest(F.col("c") - DISCOUNT, F.lit(0.0)))).first()[0] or 0)
+    kept = DISCOUNT * types
+
+    def learned(count: np.ndarray, spelled: np.ndarray, odds: float) -> np.ndarray:
+        """Log probability of words with these counts and these log probabilities of their letters, when no end comes."""
+        if not seen:
+            return spelled
+        share = odds * kept / (odds * kept + seen)
         with np.errstate(divide="ignore"):
-            return np.logaddexp(np.log(np.maximum(count - DISCOUNT, 0)), kept + spelled + as_word) - math.log(total)
+            return np.logaddexp(np.log(np.maximum(count - DISCOUNT, 0) / seen) + math.log1p(-share), math.log(share) + spelled)
 
     def weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         v = shared.value
         for b in batches:
             for a in range(0, b.num_rows, 5_000):
                 part = b.slice(a, 5_000)
-                logs = log_words(word_lattice(part.column("word"), v), v, log_end)
-                # the count and the log, exactly: 16 bytes
-                packed = np.stack([part.column("c").to_numpy(), logs.view(np.int64)], 1)
-                cut = np.arange(part.num_rows + 1, dtype=np.int32) * 16
+                lat = word_lattice(part.column("word"), v)
+                logs, spelled = log_words(lat, v, log_end), spelling.value.logs(lat, v)
+                # the count and the logs, exactly: 24 bytes
+                packed = np.stack([part.column("c").to_numpy(), logs.view(np.int64), spelled.view(np.int64)], 1)
+                cut = np.arange(part.num_rows + 1, dtype=np.int32) * 24
                 packed = pa.BinaryArray.from_buffers(pa.binary(), part.num_rows, [None, pa.py_buffer(cut.tobytes()), pa.py_buffer(packed.tobytes())])
                 yield pa.RecordBatch.from_arrays([part.column("word"), packed], ["word", "bag"])
 
     weighed = map_arrow(words, weigh, "word string, bag binary")
     back = entries.select("batch", "number", "word").join(weighed, "word").select("batch", "number", "bag")
-    end_mixed = math.log(max(ends - DISCOUNT, 0) / total) if total and ends > 1 else math.log(0.5 if not total else 0.5 / total)
     end_base = math.log(ends + 0.1) - math.log(total + 0.1 * (types + 1))
 
     rows = coded.where("words is null").select("batch", F.lit(1).alias("kind"), "row", "doc", "held_out", "n_words", "bag")
@@ -238,21 +379,25 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model
                     entries_.append(_bytes(piece.column("bag"), np.int64)[0])
                     continue
                 if c is None:
-                    packed = np.concatenate([np.zeros(0, np.int64), *entries_]).reshape(-1, 2)
-                    c, logs = packed[:, 0].copy(), np.ascontiguousarray(packed[:, 1]).view(np.float64)
-                    learned, entries_ = mixed(c, logs), []
+                    packed = np.concatenate([np.zeros(0, np.int64), *entries_]).reshape(-1, 3)
+                    c, logs, spelled = packed[:, 0].copy(), *(np.ascontiguousarray(packed[:, i]).view(np.float64) for i in (1, 2))
+                    by_odds, entries_ = [learned(c, spelled, o) for o in ODDS], []
                 bags = [np.frombuffer(unpress.decompress(x.as_py()), np.int32).reshape(2, -1) for x in piece.column("bag")]
                 numbers, times = (np.concatenate(x) for x in zip(*((np.cumsum(y[0]), y[1]) for y in bags)))
                 owner = np.repeat(np.arange(e - s), [y.shape[1] for y in bags])
                 add = lambda w: np.bincount(owner, weights=w * times, minlength=e - s)  # noqa: B023, E731
                 base = add(np.log(c[numbers] + 0.1) - np.log(0.1) + floor) + end_base
                 known = add((c[numbers] > 0).astype(float)) + (ends > 0)
-                found = (base, add(logs[numbers]) + log_end, add(learned[numbers]) + end_mixed)
+                n = piece.column("n_words").to_numpy()
+                ended = n * math.log1p(-math.exp(end_learned)) + end_learned
+                urns = [[urn(w, x[numbers], times, owner, n) for w in URNS] for x in by_odds]
+                average = lambda x: np.logaddexp.reduce(x, axis=0) - math.log(len(x)) + ended  # noqa: B023, E731
+                found = (base, add(logs[numbers]) + log_end, average(urns[ODDS.index(1.0)]), average(sum(urns, [])))
                 cols = [piece.column("doc"), piece.column("held_out"), pa.array(piece.column("n_words").to_numpy() + 1), pa.array(np.rint(known).astype(np.int64)), pa.array(np.full(e - s, total)), *(pa.array(x / math.log(10)) for x in found)]
-                out.append(pa.RecordBatch.from_arrays(cols, ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "mixed_score"]))
+                out.append(pa.RecordBatch.from_arrays(cols, ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "learned_score", "mixed_score"]))
             yield from out
 
-    return map_arrow(both, finish, "doc_id bigint, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double, mixed_score double")
+    return map_arrow(both, finish, "doc_id bigint, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double, learned_score double, mixed_score double")
 
 
 def _bytes(column: pa.Array, kind: type) -> tuple[np.ndarray, np.ndarray]:
@@ -267,4 +412,7 @@ def _bytes(column: pa.Array, kind: type) -> tuple[np.ndarray, np.ndarray]:
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return score(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    """The learned model's score; the vocabulary's own is `vocabulary_score`."""
+    found = score(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    first = ("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score")
+    return found.select(*first, F.col("learned_score").alias("score"), "mixed_score", F.col("score").alias("vocabulary_score"))
