@@ -31,13 +31,17 @@ from pyspark.sql import functions as F
 
 from .bytekit import Rolling, byte_symbols, chunks, lower_ascii, word_bounds
 from .common import keep, map_arrow, table
-from .subword import BLANK, MODEL, Vocabulary, lattice, log_sums
+from .subword import BLANK, MODEL, Lattice, Vocabulary, lattice, log_sums
 
 HOLD_OUT = 10
 #: Kept back from every count of a training word, for the lattice.
 DISCOUNT = 0.75
 #: Classes of words in the learned lattice, rounds of its training, and what pooled counts and scores add to a class's counts.
-CLASSES, ROUNDS, POOLED, BY_SCORE = 4, 8, 200.0, 100.0
+CLASSES, ROUNDS, POOLED, BY_SCORE = 4, 5, 200.0, 100.0
+#: Words with a smaller weight are summed in log space.
+LEAST = 1e-200
+#: Spread of the classes' first log scores around the vocabulary's.
+NOISE = 1.0
 #: Weights of the learned distribution in a document's urn, in words, and odds of the lattice against what is kept back: averaged over.
 URNS, ODDS = (100.0, 500.0, 2500.0, 12500.0), (0.25, 1.0, 4.0)
 #: Batches share one dictionary until they hold so many bytes of text: the more, the fewer words travel twice.
@@ -178,11 +182,12 @@ class Spelling:
     pieces: np.ndarray  # log probabilities, a row per class
     stop: np.ndarray
     share: np.ndarray
+    table: np.ndarray | None = None
 
     @classmethod
     def start(cls, v: Vocabulary) -> Spelling:
         """The vocabulary's scores, a little different in each class so that classes can part."""
-        noise = np.random.default_rng(0).normal(0, 0.5, (CLASSES, len(v.scores)))
+        noise = np.random.default_rng(0).normal(0, NOISE, (CLASSES, len(v.scores)))
         usable = np.isin(v.kinds, (1, 4))
         weight = np.where(usable, np.exp(np.where(usable, v.scores, 0) + noise), 0)
         return cls.of(np.zeros_like(weight), np.full(CLASSES, POOLED / 2), v, weight)
@@ -206,29 +211,87 @@ class Spelling:
 
     def logs(self, lat, v: Vocabulary) -> np.ndarray:
         """Log probability of each word of a lattice."""
-        return np.logaddexp.reduce([log_sums(lat, self.arcs(lat, v, k))[lat.offsets[1:] - 1] + self.stop[k] + self.share[k] for k in range(len(self.stop))], axis=0)
+        weight, end = self.weights(lat, v), lat.offsets[1:] - 1
+        whole = sums(lat, weight)[end]
+        low = whole.min(1, initial=1) < LEAST
+        with np.errstate(divide="ignore"):
+            by_class = np.log(whole)
+        if low.any():
+            part = of_words(lat, low)
+            for k in range(len(self.stop)):
+                by_class[low, k] = log_sums(part, self.arcs(part, v, k))[end[low]]
+        return np.logaddexp.reduce(by_class + self.stop + self.share, axis=1)
 
     def arcs(self, lat, v: Vocabulary, k: int) -> np.ndarray:
         return np.where(lat.piece >= 0, self.pieces[k][lat.piece], v.unknown)
 
+    def weights(self, lat, v: Vocabulary) -> np.ndarray:
+        if self.table is None:  # the last row stands for what no piece covers
+            self.table = np.exp(np.append(self.pieces.T, np.full((1, len(self.stop)), v.unknown), axis=0))
+        return self.table[lat.piece]
+
     def expected(self, lat, v: Vocabulary) -> np.ndarray:
         """Expected counts of each class's pieces, and last of its words, when every word of a lattice is drawn once."""
-        classes, size = self.pieces.shape
-        end, word = lat.offsets[1:] - 1, np.repeat(np.arange(len(lat.offsets) - 1), np.diff(lat.offsets))[lat.start]
-        known, sums, ways = lat.piece >= 0, [], []
-        for k in range(classes):
-            arc = self.arcs(lat, v, k)
-            before, after = log_sums(lat, arc), log_sums_back(lat, arc)
-            whole = before[end]
-            ways.append(np.exp(before[lat.start] + arc + after[lat.end] - whole[word]))
-            sums.append(whole + self.stop[k] + self.share[k])
-        own = np.exp(sums - np.logaddexp.reduce(sums, axis=0))
-        out = np.zeros((classes, size + 1))
-        for k in range(classes):
-            out[k, :size] = np.bincount(lat.piece[known], weights=(ways[k] * own[k][word])[known], minlength=size)
-            out[k, size] = own[k].sum()
+        weight, end, word = self.weights(lat, v), lat.offsets[1:] - 1, words_of(lat)
+        before, after = sums(lat, weight), sums_back(lat, weight)
+        whole = before[end]
+        low = whole.min(1, initial=1) < LEAST
+        safe = np.where(low[:, None], 1.0, whole)
+        own = safe * np.exp(self.stop + self.share)
+        own = np.where(low[:, None], 0.0, own / own.sum(1, keepdims=True))
+        ways = before[lat.start]
+        ways *= weight
+        ways *= after[lat.end]
+        ways *= (own / safe)[word]
+        out = self._counts(lat, ways, own)
+        if low.any():  # words too improbable for plain doubles: in log space
+            part = of_words(lat, low)
+            word, logs, ways = np.cumsum(low)[words_of(part)] - 1, [], []
+            for k in range(len(self.stop)):
+                arc = self.arcs(part, v, k)
+                before, after = log_sums(part, arc), log_sums_back(part, arc)
+                logs.append(before[end[low]] + self.stop[k] + self.share[k])
+                ways.append(np.exp(before[part.start] + arc + after[part.end] - before[end[low]][word]))
+            own = np.exp(np.array(logs) - np.logaddexp.reduce(logs, axis=0)).T
+            out += self._counts(part, np.array(ways).T * own[word], own)
         return out
 
+    def _counts(self, lat, ways: np.ndarray, own: np.ndarray) -> np.ndarray:
+        size, known = self.pieces.shape[1], lat.piece >= 0
+        return np.array([np.append(np.bincount(lat.piece[known], weights=w[known], minlength=size), o.sum()) for w, o in zip(ways.T, own.T)])
+
+
+def words_of(lat) -> np.ndarray:
+    """The word of each arc."""
+    return np.repeat(np.arange(len(lat.offsets) - 1), np.diff(lat.offsets))[lat.start]
+
+
+def of_words(lat, use: np.ndarray) -> Lattice:
+    """The arcs of some words; nodes keep their numbers."""
+    arcs = use[words_of(lat)]
+    steps = np.unique(np.append(0, np.cumsum(arcs))[lat.steps])
+    return Lattice(lat.start[arcs], lat.end[arcs], lat.piece[arcs], steps, lat.offsets)
+
+
+def sums(lat, weight: np.ndarray) -> np.ndarray:
+    """Per node and class, the summed weight of all ways from its unit's start; what is below the least double is 0."""
+    alpha = np.zeros((lat.n_nodes + 1, weight.shape[1]))
+    alpha[lat.offsets[:-1]] = 1.0
+    for a, b in zip(lat.steps[:-1], lat.steps[1:]):
+        end = lat.end[a:b]
+        heads = np.flatnonzero(np.r_[True, end[1:] != end[:-1]])
+        alpha[end[heads]] = np.add.reduceat(alpha[lat.start[a:b]] * weight[a:b], heads)
+    return alpha
+
+
+def sums_back(lat, weight: np.ndarray) -> np.ndarray:
+    """Per node and class, the summed weight of all ways from there to its unit's end."""
+    beta = np.zeros((lat.n_nodes + 1, weight.shape[1]))
+    beta[lat.offsets[1:] - 1] = 1.0
+    for a, b in zip(lat.steps[:-1][::-1], lat.steps[1:][::-1]):
+        beta[lat.start[a:b]] += weight[a:b] * beta[lat.end[a:b]]
+    return beta
+
 
 def log_sums_back(lat, arc_score: np.ndarray) -> np.ndarray:
     """Per node, the log of the summed weight of all ways from there to its unit's end."""
