@@ -46,6 +46,10 @@ def test_table_reads_no_composed_rows(spark, monkeypatch, joined):
     assert by_batches(spark, monkeypatch, "table_with_reviews") == joined["table_with_reviews"] != []
 
 
+def test_unseen_reads_no_composed_rows(spark, monkeypatch, joined):
+    assert by_batches(spark, monkeypatch, "unseen_ndcg") == joined["unseen_ndcg"] != []
+
+
 def test_best_keeps_ties_by_entity():
     rng = np.random.default_rng(0)
     ids, scores = rng.permutation(5000), rng.integers(0, 40, 5000) / 8.0
